@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, line_dedup, mpeg_audio, packing
+from . import bpe, line_dedup, minhash, mpeg_audio, packing
 from .common import table
 
 
@@ -24,6 +24,10 @@ def op4_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mpeg_audio.digest(mpeg_audio.store(table(spark, sf_dir, "documents")))
 
 
+def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), width=4)
+
+
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary())
 
@@ -33,7 +37,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_line_dedup, op4_media_columns, op7_packing, op10_bpe)}
+    return {f.__name__: f for f in (op1_line_dedup, op4_media_columns, op5_minhash, op7_packing, op10_bpe)}
 
 
 #: White space and upper case as the text contracts name them.
