@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, licenses, line_dedup, minhash, mpeg_audio, packing, quality_rules
+from . import bpe, language_id, licenses, line_dedup, minhash, mpeg_audio, packing, quality_qda, quality_rules
 from .common import table
 
 
@@ -20,6 +20,20 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.digest(line_dedup.dedup_lines(table(spark, sf_dir, "documents")))
 
 
+def op2_quality_qda(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_qda.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(table(spark, sf_dir, "documents"))
+
+
+def language_id_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = language_id.page_columns(table(spark, sf_dir, "pages"))
+    found = language_id.identify(pages, id_col="page_id", declared_col="declared", suffix=pages["suffix"], host="host")
+    return found.withColumnRenamed("doc_id", "page_id")
+
+
 def op4_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mpeg_audio.digest(mpeg_audio.store(table(spark, sf_dir, "documents")))
 
@@ -45,7 +59,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_line_dedup, op4_media_columns, op5_minhash, op6_quality_rules, op7_packing, op9_licenses, op10_bpe)}
+    return {f.__name__: f for f in (op1_line_dedup, op2_quality_qda, op3_language_id, language_id_pages, op4_media_columns, op5_minhash, op6_quality_rules, op7_packing, op9_licenses, op10_bpe)}
 
 
 #: White space and upper case as the text contracts name them.
