@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, language_id, licenses, line_dedup, minhash, mpeg_audio, packing, quality_qda, quality_rules
+from . import bpe, html_extract, language_id, licenses, line_dedup, minhash, mpeg_audio, packing, quality_qda, quality_rules
 from .common import table
 
 
@@ -50,6 +50,10 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op8_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.main_text(table(spark, sf_dir, "pages"))
+
+
 def op9_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"))
 
@@ -59,7 +63,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_line_dedup, op2_quality_qda, op3_language_id, language_id_pages, op4_media_columns, op5_minhash, op6_quality_rules, op7_packing, op9_licenses, op10_bpe)}
+    return {f.__name__: f for f in (op1_line_dedup, op2_quality_qda, op3_language_id, language_id_pages, op4_media_columns, op5_minhash, op6_quality_rules, op7_packing, op8_html_extract, op9_licenses, op10_bpe)}
 
 
 #: White space and upper case as the text contracts name them.
