@@ -16,9 +16,6 @@ rows or ids repeat; an empty table gives an empty result; other columns are igno
 
 from __future__ import annotations
 
-import hashlib
-from collections.abc import Iterator
-
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -32,7 +29,6 @@ from .common import WHITE, by_batch, pick
 KEYS_PER_SHARD = 1 << 16
 BYTES_PER_KEY = 20.5
 STRIP = WHITE.encode()
-RESULT = "doc_id long, n_lines long, n_dropped long, kept_sha256 string"
 
 
 def long_keys(text: str | None, min_chars: int) -> tuple[list[bytes], list[int], list[bytes]]:
@@ -172,18 +168,22 @@ def finish(doc_id: int, lines: list[bytes], drop: set[int]) -> tuple[int, int, b
     return len(lines), len(drop), b"\n".join(x for i, x in enumerate(lines) if i not in drop) if drop else b"\n".join(lines)
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_docs: int = 5, min_chars: int = 40, broadcast_bytes: int = 64 << 20) -> DataFrame:
-    """Return (doc_id, n_lines, n_dropped, text): each document without the lines it loses."""
-    docs = pick(docs, doc_id=id_col, text=text_col)
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_docs: int = 5, min_chars: int = 40, broadcast_bytes: int = 64 << 20, carry: tuple[str, ...] = ()) -> DataFrame:
+    """Return (doc_id, n_lines, n_dropped, text): each document without the lines it loses.
+
+    String columns named in ``carry`` pass through.
+    """
+    docs = pick(docs, doc_id=id_col, text=text_col, **{c: c for c in carry})
+    schema = "doc_id long, n_lines long, n_dropped long, text string" + "".join(f", {c} string" for c in carry)
     repeated = cut(repeated_keys(docs, min_docs, min_chars), "lines")
     n_keys = repeated.count()
     n_shards = max(1, -(-n_keys // KEYS_PER_SHARD))
     index = build_index(repeated, n_shards)
     if n_keys * BYTES_PER_KEY > broadcast_bytes:
-        return _routed(docs, repeated, cut(index, "line-index"), n_shards, min_chars)
+        return _routed(docs, repeated, cut(index, "line-index"), n_shards, min_chars, schema, carry)
     sent = docs.sparkSession.sparkContext.broadcast(unpack(index.collect(), n_shards))
 
-    def probe(ids: list, texts: list) -> dict:
+    def probe(ids: list, texts: list, *carried: list) -> dict:
         split = [long_keys(t, min_chars) for t in texts]
         h1, h2 = halves([h for _, _, hs in split for h in hs])
         owner = np.repeat(np.array([-1 if i is None else i for i in ids], np.int64), [len(hs) for _, _, hs in split])
@@ -193,12 +193,16 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             drop = {nos[k] for k in np.flatnonzero(lost[at : at + len(hs)])} if len(hs) else set()
             at += len(hs)
             done.append(finish(i, lines, drop))
-        return {"doc_id": ids, "n_lines": [d[0] for d in done], "n_dropped": [d[1] for d in done], "text": [d[2].decode("utf-8", "replace") for d in done]}
+        return finished(ids, done, dict(zip(carry, carried)))
+
+    return by_batch(docs, schema, probe, "doc_id", "text", *carry)
+
 
-    return by_batch(docs, "doc_id long, n_lines long, n_dropped long, text string", probe, "doc_id", "text")
+def finished(ids: list, done: list, carried: dict) -> dict:
+    return {"doc_id": ids, "n_lines": [d[0] for d in done], "n_dropped": [d[1] for d in done], "text": [d[2].decode("utf-8", "replace") for d in done], **carried}
 
 
-def _routed(docs: DataFrame, repeated: DataFrame, index: DataFrame, n_shards: int, min_chars: int, rows_per_task: int = 1 << 19) -> DataFrame:
+def _routed(docs: DataFrame, repeated: DataFrame, index: DataFrame, n_shards: int, min_chars: int, schema: str, carry: tuple[str, ...], rows_per_task: int = 1 << 19) -> DataFrame:
     """For an index too large to send: probes go to their shard, salted by how often its keys occur."""
 
     def emit(ids: list, texts: list) -> dict:
@@ -227,11 +231,11 @@ def _routed(docs: DataFrame, repeated: DataFrame, index: DataFrame, n_shards: in
     lost = probes.groupBy("shard", "salt").cogroup(copies.groupBy("shard", "salt")).applyInPandas(look, "doc_id long, line_no long")
     drops = lost.groupBy("doc_id").agg(F.collect_set("line_no").alias("drops"))
 
-    def apply(ids: list, texts: list, drops: list) -> dict:
+    def apply(ids: list, texts: list, drops: list, *carried: list) -> dict:
         done = [finish(i, (t or "").encode("utf-8", "surrogatepass").split(b"\n"), set(d or ())) for i, t, d in zip(ids, texts, drops)]
-        return {"doc_id": ids, "n_lines": [d[0] for d in done], "n_dropped": [d[1] for d in done], "text": [d[2].decode("utf-8", "replace") for d in done]}
+        return finished(ids, done, dict(zip(carry, carried)))
 
-    return by_batch(docs.join(drops, "doc_id", "left"), "doc_id long, n_lines long, n_dropped long, text string", apply, "doc_id", "text", "drops")
+    return by_batch(docs.join(drops, "doc_id", "left"), schema, apply, "doc_id", "text", "drops", *carry)
 
 
 def digest(kept: DataFrame) -> DataFrame:
