@@ -12,7 +12,8 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 _own_dirs: dict[str, str] = {}
 
@@ -35,6 +36,14 @@ def cut(df: DataFrame, tag: str = "cut") -> DataFrame:
     return reread(df, store(df, tag))
 
 
+def cut_counted(df: DataFrame, tag: str, **counts: Column) -> tuple[DataFrame, dict]:
+    """As ``cut``, with aggregates taken in the same job; ``n`` counts the rows."""
+    seen = Observation()
+    watched = df.observe(seen, F.count(F.lit(1)).alias("n"), *(c.alias(k) for k, c in counts.items()))
+    out = reread(df, store(watched, tag))
+    return out, seen.get
+
+
 def store(df: DataFrame, tag: str) -> str:
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
