@@ -22,6 +22,7 @@ from operator import and_, or_
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..runtime import cut
 from .common import LOWER, UPPER, let, pick
 
 # The contract's phrases, and opening statements of common public licenses.
@@ -67,42 +68,59 @@ def places(norm: Column, phrase: str) -> Column:
     return F.when(held, let(F.split(norm, " "), at)).otherwise(F.array().cast("array<int>"))
 
 
-def base_scan(docs: DataFrame, phrases: dict[str, str]) -> DataFrame:
-    found = docs.select("doc_id", F.length("norm").alias("n"), (F.length("norm") - F.length(F.replace("norm", F.lit(" "), F.lit("")))).alias("gaps"), *(places(F.col("norm"), p).alias(f"p{k}") for k, p in enumerate(phrases)))
-    every = [f"p{k}" for k in range(len(phrases))]
-    return found.select(
-        "doc_id", F.when(F.col("n") > 0, F.col("gaps") + 1).otherwise(F.lit(0)).cast("long").alias("n_words"),
-        sum((F.size(p) for p in every), F.lit(0)).cast("long").alias("n_base"),
-        F.array_min(F.concat(*every)).cast("long").alias("first_word"), F.array_max(F.concat(*every)).cast("long").alias("last_word"),
-        F.array_distinct(F.array_compact(F.array(*(F.when(F.size(f"p{k}") > 0, F.lit(label)) for k, label in enumerate(phrases.values()))))).alias("base"),
+def needs(templates: dict[str, str], threshold: float) -> dict[str, tuple[set[str], int]]:
+    """Word set of every template and how many of them a block must hold."""
+    sets = {label: set(t.split()) for label, t in templates.items()}
+    return {label: (s, math.ceil(threshold * len(s) - 1e-9)) for label, s in sets.items()}
+
+
+def read_once(docs: DataFrame, phrases: dict[str, str], templates: dict[str, str], threshold: float) -> DataFrame:
+    """One pass over the texts: base places, the templates' words in each, and the text where a block may match.
+
+    Words are normalised once a row. A block's words are among its document's, so only texts that
+    hold enough words of some template as a whole are kept for the join.
+    """
+    wanted = needs(templates, threshold)
+    known = F.array(*map(F.lit, sorted(set().union(*(s for s, _ in wanted.values())))))
+    shapes = F.array(*(F.struct(F.array(*map(F.lit, sorted(s))).alias("words"), F.lit(n).alias("need")) for s, n in wanted.values()))
+
+    def measured(norm: Column) -> Column:
+        gaps = F.length(norm) - F.length(F.replace(norm, F.lit(" "), F.lit("")))
+        return F.struct(
+            F.when(norm == "", 0).otherwise(gaps + 1).cast("long").alias("n_words"), F.array_intersect(known, words_in(norm)).alias("present"),
+            F.array(*(places(norm, p) for p in phrases)).alias("at"),
+        )
+
+    once = docs.select("doc_id", "text", let(normal(F.col("text")), measured).alias("m"))
+    may = let(F.col("m.present"), lambda have: F.exists(shapes, lambda t: F.size(F.array_intersect(t["words"], have)) >= t["need"]))
+    every = F.flatten("m.at")
+    labels = [F.when(F.size(F.get("m.at", F.lit(k))) > 0, F.lit(label)) for k, label in enumerate(phrases.values())]
+    return once.select(
+        "doc_id", "m.n_words", F.size(every).cast("long").alias("n_base"), F.array_min(every).cast("long").alias("first_word"), F.array_max(every).cast("long").alias("last_word"),
+        F.array_distinct(F.array_compact(F.array(*labels))).alias("base"), "m.present", F.when(may, F.col("text")).alias("text"),
     )
 
 
-def word_order(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
+def word_order(read: DataFrame) -> dict[str, int]:
     """In how many documents each word of the templates stands; as many rows as the templates have words."""
-    known = F.array(*map(F.lit, vocabulary))
-    counted = docs.select(F.explode(F.array_intersect(known, words_in(F.col("norm")))).alias("word")).groupBy("word").count()
+    counted = read.select(F.explode("present").alias("word")).groupBy("word").count()
     return {r["word"]: r["count"] for r in counted.collect()}
 
 
-def contained(docs: DataFrame, templates: dict[str, str], threshold: float, text: str = "text") -> DataFrame:
+def contained(read: DataFrame, templates: dict[str, str], threshold: float) -> DataFrame:
     """(doc_id, label, block, containment) for every block that contains a template at the threshold."""
-    sets = {label: set(t.split()) for label, t in templates.items()}
-    vocabulary = sorted(set().union(*sets.values()))
-    often = word_order(docs, vocabulary)
-    order = sorted(vocabulary, key=lambda w: (often.get(w, 0), w))
+    wanted = needs(templates, threshold)
+    often = word_order(read)
+    order = sorted(set().union(*(s for s, _ in wanted.values())), key=lambda w: (often.get(w, 0), w))
     index = []
-    for label, words in sets.items():
+    for label, (words, need) in wanted.items():
         ranked = [w for w in order if w in words]
-        need = math.ceil(threshold * len(ranked) - 1e-9)
         index += [(ranked[k], label, k, need, ranked) for k in range(len(ranked) - need + 1)]
     shared = sorted({i[0] for i in index})
     least = min(i[3] for i in index)
-    table = F.broadcast(docs.sparkSession.createDataFrame(index, "word string, label string, at int, need int, words array<string>"))
+    table = F.broadcast(read.sparkSession.createDataFrame(index, "word string, label string, at int, need int, words array<string>"))
     ordered, prefixes = F.array(*map(F.lit, order)), F.array(*map(F.lit, shared))
-    padded = F.concat(F.lit(" "), F.col("norm"), F.lit(" "))
-    rare = reduce(or_, (F.contains(padded, F.lit(f" {w} ")) for w in shared))
-    blocks = docs.filter(rare).select("doc_id", F.posexplode(F.split(text, "\n")).alias("block", "line"))
+    blocks = read.filter("text IS NOT NULL").select("doc_id", F.posexplode(F.split("text", "\n")).alias("block", "line"))
     held = blocks.select("doc_id", "block", F.array_intersect(ordered, words_in(normal(F.col("line")))).alias("held")).filter(F.size("held") >= least)
     probes = held.select("doc_id", "block", "held", F.explode(F.array_intersect(F.col("held"), prefixes)).alias("word"))
     met = probes.join(table, "word")
@@ -118,9 +136,9 @@ def contained(docs: DataFrame, templates: dict[str, str], threshold: float, text
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, threshold: float = 0.9) -> DataFrame:
     """Base places and labels, the join's labels and a score for every document."""
     docs = pick(docs, doc_id=id_col, text=text_col).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    docs = docs.select("doc_id", "text", normal(F.col("text")).alias("norm"))
-    hits = contained(docs, templates, threshold).groupBy("doc_id").agg(F.collect_set("label").alias("more"), F.max("containment").alias("best"), F.count("*").alias("n_blocks"))
-    out = base_scan(docs, phrases).join(hits, "doc_id", "left")
+    read = cut(read_once(docs, phrases, templates, threshold), "licenses")
+    hits = contained(read, templates, threshold).groupBy("doc_id").agg(F.collect_set("label").alias("more"), F.max("containment").alias("best"), F.count("*").alias("n_blocks"))
+    out = read.drop("text", "present").join(hits, "doc_id", "left")
     none = F.array().cast("array<string>")
     return out.select(
         "doc_id", "n_words", "n_base", "first_word", "last_word", F.concat_ws(",", F.sort_array("base")).alias("base_labels"),
