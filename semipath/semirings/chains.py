@@ -53,6 +53,8 @@ def join_irreducibles(lattice: list[tuple], sr: Semiring) -> list[tuple]:
     """Elements that are no ⊕ of smaller ones; zero is not among them."""
     out = []
     for x in lattice:
+        if sr.py._zero(x):
+            continue
         joined = None
         for y in lattice:
             if y != x and below(sr, y, x):

@@ -15,6 +15,7 @@ def check(sr: Semiring, sample: DataFrame) -> DataFrame:
     n = sample.count()
     if n > 200:
         raise ValueError(f"a sample of {n} values makes {n**3} triples; take 200 at most")
+    sample = sample.coalesce(1)  # at most 200 rows
     one = lambda p: sample.select(*(F.col(c).alias(p + c) for c in sr.names))
     triples = one("a_").crossJoin(one("b_")).crossJoin(one("c_"))
     a, b, c = (sr.cols(p) for p in ("a_", "b_", "c_"))
