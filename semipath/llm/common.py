@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -29,15 +30,35 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str) -> DataFrame:
-    """``work(*columns as lists)`` over every Arrow batch of ``df``; its dict becomes the output batch."""
+#: Rows that stand as Python objects at a time.
+ROWS = 1000
+
+
+def give_back() -> None:
+    """Return freed memory of this worker to the machine: workers live on, and their pools with them."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, after: Callable[[], None] | None = None) -> DataFrame:
+    """``work(*columns as lists)`` over pieces of every Arrow batch of ``df``; its dict becomes an output batch.
+
+    Only a piece of ``ROWS`` rows at a time stands as Python objects. ``after`` runs once a task is through its batches, to let go of what the worker need not keep.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if batch.num_rows:
-                out = work(*(batch.column(n).to_pylist() for n in names))
+            for at in range(0, batch.num_rows, ROWS):
+                piece = batch.slice(at, ROWS)
+                out = work(*(piece.column(n).to_pylist() for n in names))
                 made = {k: v if isinstance(v, pa.Array) else pa.array(v, types.field(k).type) for k, v in out.items()}
                 yield pa.RecordBatch.from_arrays([made[f.name] for f in types], schema=types)
+        if after is not None:
+            after()
+        give_back()
 
     types = arrow_schema(schema)
     return df.select(*names).mapInArrow(run, schema)

@@ -8,11 +8,13 @@
    candidates. Candidates meet in batches of signature values. After each batch a candidate goes
    if, by the posterior of its similarity, it reaches the threshold with a probability below ``batch_miss``.
    Survivors are compared on whole sets.
-4. Components of the confirmed links follow. Where a bucket still spans several components, its
-   members of different components pair up as well, within the size ratio a link allows, and take
-   the same two tests; members of one component never need each other. Rare-shingle prefixes stand
-   in for buckets above ``pair_limit``: two linked sets share one of their rarest shingles, whatever
-   the order, so nothing is lost there and common passages make no pairs.
+4. Components of the confirmed links follow. Documents of buckets that still span several components
+   get an exact second look, as a pair not met through a center may link two components. Each
+   document keeps its rarest shingles; of a linked pair the smaller set has one of its first
+   n - ceil(2t / (1 + t) n) + 1 among the first n - ceil(t n) + 1 of the larger, whatever the
+   global order. Pairs of different components that meet so, with sizes and positions that leave room for
+   a link, take the same two tests. Near misses differ in more of their rare shingles than that,
+   so common passages and large groups make few pairs.
 
 Defined cases: null, empty or blank texts have no set, link with nothing and are kept; texts with
 fewer words than a shingle are one shingle; repeated rows with one id behave as equal texts; an
@@ -30,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import cut
-from .common import by_batch, pick
+from .common import arrow_schema, by_batch, give_back, pick
 from .components import connected
 
 MIX, MULTIPLY = 0x9E3779B97F4A7C15, 0xFF51AFD7ED558CCD
@@ -150,7 +152,11 @@ class Verifier:
         self.docs, self.width, self.percent, self.broadcast_ids = docs, width, percent, broadcast_ids
 
     def sets(self, pairs: DataFrame) -> DataFrame:
-        ids = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "ids")
+        return cut(self.sets_of(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id")))), "sets")
+
+    def sets_of(self, ids: DataFrame) -> DataFrame:
+        """(id, items) of the documents named."""
+        ids = cut(ids.distinct(), "ids")
         ids = F.broadcast(ids) if ids.count() <= self.broadcast_ids else ids
         width = self.width
 
@@ -158,7 +164,7 @@ class Verifier:
             return {"id": ids, "items": [shingles(t, width).astype(np.int64) for t in texts]}
 
         # rows that repeat an id carry equal texts or are not distinguishable; one of them stands
-        return cut(by_batch(self.docs.join(ids, "doc_id", "left_semi"), "id long, items array<long>", work, "doc_id", "text").dropDuplicates(["id"]), "sets")
+        return by_batch(self.docs.join(ids, "doc_id", "left_semi"), "id long, items array<long>", work, "doc_id", "text").dropDuplicates(["id"])
 
     def links(self, pairs: DataFrame) -> DataFrame:
         pairs = cut(pairs, "survivors")
@@ -171,7 +177,7 @@ class Verifier:
 
 def near_duplicates(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 80, rows: int = 5, banding_miss: float = 1e-7,
-    batch: int = 40, batch_miss: float = 1e-8, pair_limit: int = 4096, broadcast_ids: int = 1 << 20,
+    batch: int = 40, batch_miss: float = 1e-8, broadcast_ids: int = 1 << 20,
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept): links at a Jaccard similarity of ``percent`` or more."""
     docs = pick(docs, doc_id=id_col, text=text_col)
@@ -193,11 +199,8 @@ def near_duplicates(
 
     labelled = members.join(found, "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("bucket")
-    rest = cut(labelled.join(mixed, "bucket").select("bucket", "id", "n", "component", "members"), "mixed")
-    cross = _cross(rest.filter(F.col("members") <= pair_limit), "bucket", percent)
-    large = rest.filter(F.col("members") > pair_limit).select("id", "n", "component").distinct()
-    if large.limit(1).count():
-        cross = cross.union(_prefix_pairs(docs, large, width, percent)).distinct()
+    rest = cut(labelled.join(mixed, "bucket").select("id", "component").distinct(), "mixed")
+    cross = prefix_pairs(verifier, rest, percent)
     tried = cross.join(stars, ["a", "b"], "left_anti")
     more = cut(verifier.links(test(tried)), "links")
     if more.limit(1).count():
@@ -208,30 +211,64 @@ def near_duplicates(
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
-def _cross(rows: DataFrame, key: str, percent: int) -> DataFrame:
-    """Pairs within a key whose components differ and whose sizes allow a link."""
-    x = rows.select(key, F.col("id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    y = rows.select(key, F.col("id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    return x.join(y, key).filter((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & near_sizes("na", "nb", percent)).select("a", "b").distinct()
+def rarity(sets: DataFrame, bits: int) -> np.ndarray:
+    """How many items fall into each of a fixed number of cells; its order over items is the same everywhere."""
 
+    def count(batches):
+        table = np.zeros(1 << bits, np.int64)
+        for batch in batches:
+            items = batch.column("items").flatten().to_numpy(zero_copy_only=False)
+            table += np.bincount(cell(items, bits), minlength=1 << bits)
+        at = np.flatnonzero(table)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(table[at])], names=["cell", "n"])
 
-def _prefix_pairs(docs: DataFrame, large: DataFrame, width: int, percent: int) -> DataFrame:
-    """Exact candidates of the documents in oversized buckets through their rarest shingles."""
+    parts = sets.select("items").mapInArrow(count, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()  # at most 2^bits rows
+    table = np.zeros(1 << bits, np.int64)
+    table[parts.column("cell").to_numpy()] = parts.column("n").to_numpy()
+    return table
 
-    def work(ids: list, texts: list) -> dict:
-        sets = [shingles(t, width).astype(np.int64) for t in texts]
-        return {"id": pa.array(np.repeat(np.array(ids, np.int64), [len(s) for s in sets])), "item": pa.array(np.concatenate([*sets, np.zeros(0, np.int64)]))}
 
-    items = cut(by_batch(docs.join(large.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "id long, item long", work, "doc_id", "text").join(large, "id"), "items")
-    often = items.groupBy("item").agg(F.count("*").alias("df"))
-    ranked = items.join(often, "item")
-    order = F.row_number().over(_by_id())
-    prefix = cut(ranked.withColumn("at", order).filter(F.col("at") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1).select("item", "id", "n", "component"), "prefix")
-    mixed = prefix.groupBy("item").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("item")
-    return _cross(prefix.join(mixed, "item"), "item", percent)
+def cell(items: np.ndarray, bits: int) -> np.ndarray:
+    return (items.astype(np.uint64) >> np.uint64(64 - bits)).astype(np.int64)
 
 
-def _by_id():
-    from pyspark.sql import Window
+def prefix_pairs(verifier: Verifier, rest: DataFrame, percent: int, bits: int = 18) -> DataFrame:
+    """(a, b) of different components that share a rare shingle and leave room for a link.
 
-    return Window.partitionBy("id").orderBy("df", "item")
+    ``rest`` has (id, component); the sets come from whole texts.
+    """
+    sets = cut(verifier.sets_of(rest.select(F.col("id").alias("doc_id"))).join(rest, "id"), "mixed-sets")
+    common = sets.sparkSession.sparkContext.broadcast(rarity(sets, bits))
+
+    types = arrow_schema("item long, id long, n long, component long, at long, indexed boolean")
+
+    def prefixes(batches):
+        for batch in batches:
+            # sets stay Arrow buffers: as Python numbers they would take several times the room
+            column = batch.column("items")
+            values, edges = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
+            ids, components = batch.column("id").to_numpy(), batch.column("component").to_numpy()
+            parts: list[list[np.ndarray]] = [[np.zeros(0, np.int64)] for _ in range(5)] + [[np.zeros(0, bool)]]
+            for k in range(batch.num_rows):
+                x = values[edges[k] : edges[k + 1]]
+                n = len(x)
+                probe = n + (-percent * n) // 100 + 1
+                index = n + (-2 * percent * n) // (100 + percent) + 1
+                first = x[np.lexsort((x, common.value[cell(x, bits)]))][:probe]
+                at = np.arange(len(first))
+                full = lambda v: np.full(len(first), v, np.int64)  # noqa: B023, E731
+                for out, v in zip(parts, (first, full(ids[k]), full(n), full(components[k]), at, at < index)):
+                    out.append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in parts], schema=types)
+        give_back()
+
+    rows = cut(sets.select("id", "component", "items").mapInArrow(prefixes, "item long, id long, n long, component long, at long, indexed boolean"), "prefix")
+    mixed = rows.groupBy("item").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("item")
+    rows = rows.join(mixed, "item")
+    side = lambda p: [F.col(c).alias(p + c) for c in ("id", "n", "component", "at")]
+    x, y = rows.filter("indexed").select("item", *side("x_")), rows.select("item", *side("y_"))
+    ordered = (F.col("x_n") < F.col("y_n")) | ((F.col("x_n") == F.col("y_n")) & (F.col("x_id") < F.col("y_id")))
+    room = 1 + F.least(F.col("x_n") - F.col("x_at"), F.col("y_n") - F.col("y_at")) - 1
+    enough = room * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n"))
+    met = x.join(y, "item").filter(ordered & (F.col("x_component") != F.col("y_component")) & near_sizes("x_n", "y_n", percent) & enough)
+    return met.select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct()
