@@ -226,8 +226,9 @@ def _routed(docs: DataFrame, repeated: DataFrame, index: DataFrame, n_shards: in
     shard = (F.shiftrightunsigned("h2", 8) % n_shards).alias("shard")
     salts = repeated.groupBy(shard).agg(F.greatest(F.lit(1), F.ceil(F.sum("n_docs") * 2 / rows_per_task)).cast("long").alias("n_salts"))
     probes = by_batch(docs, "h1 long, h2 long, doc_id long, line_no long", emit, "doc_id", "text").withColumn("shard", F.shiftrightunsigned("h2", 8) % n_shards)
-    probes = probes.join(salts, "shard").withColumn("salt", F.pmod(F.xxhash64("h1", "doc_id"), "n_salts"))
-    copies = index.join(salts, "shard").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_salts") - 1)))
+    probes = probes.join(salts, "shard").withColumn("salt", F.pmod(F.xxhash64("h1", "doc_id"), "n_salts")).drop("n_salts")
+    copies = index.join(salts.select(F.col("shard").alias("s"), F.col("n_salts").alias("copies")), F.col("shard") == F.col("s"))
+    copies = copies.select("shard", "seeds", "fingerprint", "keeper", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)).alias("salt"))
     lost = probes.groupBy("shard", "salt").cogroup(copies.groupBy("shard", "salt")).applyInPandas(look, "doc_id long, line_no long")
     drops = lost.groupBy("doc_id").agg(F.collect_set("line_no").alias("drops"))
 
