@@ -11,7 +11,7 @@ import hashlib
 from pyspark.sql import DataFrame
 
 from .common import by_batch, pick
-from .word_bpe import codec
+from .word_bpe import codec, forget_words
 
 
 def encode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", engine: str = "prefix") -> DataFrame:
@@ -21,7 +21,7 @@ def encode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: s
         c = codec(vocabulary, engine)
         return {"doc_id": ids, "ids": [c.ids(t or "") for t in texts]}
 
-    return by_batch(pick(docs, doc_id=id_col, text=text_col), "doc_id long, ids array<long>", work, "doc_id", "text")
+    return by_batch(pick(docs, doc_id=id_col, text=text_col), "doc_id long, ids array<long>", work, "doc_id", "text", after=forget_words)
 
 
 def decode(encoded: DataFrame, vocabulary: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
@@ -47,4 +47,4 @@ def round_trip_digest(docs: DataFrame, vocabulary: str, id_col: str = "doc_id",
             out["decoded_sha256"].append(hashlib.sha256(decoded.encode()).hexdigest())
         return out
 
-    return by_batch(pick(docs, doc_id=id_col, text=text_col), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", work, "doc_id", "text")
+    return by_batch(pick(docs, doc_id=id_col, text=text_col), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", work, "doc_id", "text", after=forget_words)

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from ..runtime import cut
 from .common import by_batch, pick
-from .word_bpe import codec
+from .word_bpe import codec, forget_words
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
@@ -51,7 +51,7 @@ def cut_pieces(docs: DataFrame, vocabulary: str, window: int, end_id: int, engin
                 out["doc_tokens"].append(len(packed) // 4)
         return out
 
-    return by_batch(docs, PIECES, work, "doc_id", "text")
+    return by_batch(docs, PIECES, work, "doc_id", "text", after=forget_words)
 
 
 def least_slack(lengths: list[int], counts: dict[int, int], window: int) -> dict[int, int]:

@@ -90,9 +90,9 @@ class PrefixEncoder:
             self.joined[left, right] = rank, made
             if self.parts[made] is None:
                 self.parts[made], self.rank[made] = (left, right), rank
-        self.spelled = [self.spell(self.names.get(i, "")) for i in range(n)]
-        self.length = [len(s) for s in self.spelled]
-        self.automaton = SuffixAutomaton(self.spelled)
+        spelled = [self.spell(self.names.get(i, "")) for i in range(n)]
+        self.length = [len(s) for s in spelled]
+        self.automaton = SuffixAutomaton(spelled)
         self.ending: list[list[tuple[int, int]] | None] = [None] * len(self.automaton.next)
         self.fits: dict[tuple[int, int], bool] = {}
         self.heads: dict[bytes, tuple[int, tuple[int, ...]]] = {}
@@ -215,14 +215,10 @@ class WordCodec:
     ``engine="prefix"`` encodes words by the dynamic programme, ``"library"`` by the tokenizers library.
     """
 
-    def __init__(self, path: str, engine: str = "prefix", most_words: int = 200_000):
-        from tokenizers import Tokenizer
-
+    def __init__(self, path: str, engine: str = "prefix", most_words: int = 150_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        self.library = Tokenizer.from_file(path)
-        self.library.no_padding()
-        self.library.no_truncation()
+        self.path = path
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cuts = re.compile("(" + "|".join(map(re.escape, self.special)) + ")") if self.special else None
         self.names = {i: t for t, i in spec["model"]["vocab"].items()} | {i: t for t, i in self.special.items()}
@@ -237,6 +233,23 @@ class WordCodec:
         self.packed = Remembered(lambda chunk: struct.pack(f"<{len(i := self.chunk_ids(chunk))}I", *i), most_words)
         self.printed = Remembered(lambda chunk: (" ".join(map(str, i := self.chunk_ids(chunk))), " ".join(self.names[k] for k in i)), most_words)
 
+    @property
+    def library(self):
+        """The library's tokenizer, loaded for texts or engines that need it."""
+        if not hasattr(self, "_library"):
+            from tokenizers import Tokenizer
+
+            self._library = Tokenizer.from_file(self.path)
+            self._library.no_padding()
+            self._library.no_truncation()
+        return self._library
+
+    def forget(self) -> None:
+        """Let go of remembered words; automaton and compatibilities stay."""
+        for table in (self.packed, self.printed):
+            table.clear()
+            table.old = {}
+
     def chunk_ids(self, chunk: str | int) -> list[int]:
         """Ids of a chunk as ``cut`` makes them: words without space between, or a special token."""
         if isinstance(chunk, int):
@@ -311,3 +324,9 @@ def codec(path: str, engine: str = "prefix") -> WordCodec:
         _codecs[path, engine] = WordCodec(path, engine)
         gc.freeze()  # the automaton is for good; collections need not walk it again
     return _codecs[path, engine]
+
+
+def forget_words() -> None:
+    """At a task's end: a worker that goes on to other work holds no words."""
+    for c in _codecs.values():
+        c.forget()
