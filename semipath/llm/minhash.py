@@ -5,7 +5,7 @@
 2. Banding deals representatives into buckets. The bands are chosen so that a pair at the threshold
    is missed with a probability below ``banding_miss``.
 3. Every bucket is a star: its members pair with its least member only, so a bucket of m makes m - 1
-   candidates. Candidates meet in batches of signature values. After each batch a candidate goes
+   candidates; while it is in pieces, up to two more centers follow. Candidates meet in batches of signature values. After each batch a candidate goes
    if, by the posterior of its similarity, it reaches the threshold with a probability below ``batch_miss``.
    Survivors are compared on whole sets.
 4. Components of the confirmed links follow. Documents of buckets that still span several components
@@ -35,6 +35,8 @@ from ..runtime import cut
 from .common import arrow_schema, by_batch, give_back, pick
 from .components import connected
 
+#: Stars tried in every bucket before its documents get the exact look.
+CENTERS = 3
 MIX, MULTIPLY = 0x9E3779B97F4A7C15, 0xFF51AFD7ED558CCD
 
 
@@ -197,20 +199,43 @@ def near_duplicates(
     links = cut(verifier.links(test(stars)), "links")
     found = connected(links)
 
-    labelled = members.join(found, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("bucket")
-    rest = cut(labelled.join(mixed, "bucket").select("id", "component").distinct(), "mixed")
-    cross = prefix_pairs(verifier, rest, percent)
-    tried = cross.join(stars, ["a", "b"], "left_anti")
-    more = cut(verifier.links(test(tried)), "links")
-    if more.limit(1).count():
-        found = connected(links.union(more))
+    tried = stars
+    for _ in range(CENTERS - 1):
+        # a second center for buckets in pieces: again one candidate a member
+        pieces = _labelled(members, found)
+        far = pieces.groupBy("bucket").agg(F.min("component").alias("low"), F.max(F.struct("component", "id")).alias("far")).filter("low < far.component")
+        met = pieces.join(far, "bucket").filter(F.col("component") != F.col("far.component"))
+        again = cut(met.select(F.least("id", "far.id").alias("a"), F.greatest("id", "far.id").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "stars")
+        new = cut(verifier.links(test(again)), "links")
+        if not new.limit(1).count():
+            break
+        tried, links = tried.union(again), links.union(new)
+        found = connected(links)
+
+    pieces = _labelled(members, found)
+    mixed = pieces.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("bucket")
+    rest = cut(pieces.join(mixed, "bucket").select("id", "component").distinct(), "mixed")
+    rows_ = prefix_rows(verifier, rest, percent)
+    for one_each in (True, False):
+        # first one document a component and shingle: what that links needs no pairs of all its members
+        again = cut(prefix_pairs(rows_, percent, one_each).join(tried, ["a", "b"], "left_anti"), "rare")
+        new = cut(verifier.links(test(again)), "links")
+        tried = tried.union(again)
+        if new.limit(1).count():
+            links = links.union(new)
+            found = connected(links)
+            if one_each:
+                rows_ = cut(_labelled(rows_.drop("component"), found), "prefix")
     roots = reps.select("s1", "s2", "id").join(found, "id", "left").select("s1", "s2", F.coalesce("component", "id").alias("component_id"))
     out = base.select("doc_id", "n_shingles", "s1", "s2").join(roots, ["s1", "s2"], "left")
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
+def _labelled(members: DataFrame, found: DataFrame) -> DataFrame:
+    return members.join(found, "id", "left").withColumn("component", F.coalesce("component", "id"))
+
+
 def rarity(sets: DataFrame, bits: int) -> np.ndarray:
     """How many items fall into each of a fixed number of cells; its order over items is the same everywhere."""
 
@@ -232,11 +257,8 @@ def cell(items: np.ndarray, bits: int) -> np.ndarray:
     return (items.astype(np.uint64) >> np.uint64(64 - bits)).astype(np.int64)
 
 
-def prefix_pairs(verifier: Verifier, rest: DataFrame, percent: int, bits: int = 18) -> DataFrame:
-    """(a, b) of different components that share a rare shingle and leave room for a link.
-
-    ``rest`` has (id, component); the sets come from whole texts.
-    """
+def prefix_rows(verifier: Verifier, rest: DataFrame, percent: int, bits: int = 18) -> DataFrame:
+    """(item, id, n, component, at, indexed): the rarest shingles of each document, from whole texts."""
     sets = cut(verifier.sets_of(rest.select(F.col("id").alias("doc_id"))).join(rest, "id"), "mixed-sets")
     common = sets.sparkSession.sparkContext.broadcast(rarity(sets, bits))
 
@@ -262,11 +284,18 @@ def prefix_pairs(verifier: Verifier, rest: DataFrame, percent: int, bits: int =
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in parts], schema=types)
         give_back()
 
-    rows = cut(sets.select("id", "component", "items").mapInArrow(prefixes, "item long, id long, n long, component long, at long, indexed boolean"), "prefix")
+    return cut(sets.select("id", "component", "items").mapInArrow(prefixes, "item long, id long, n long, component long, at long, indexed boolean"), "prefix")
+
+def prefix_pairs(rows: DataFrame, percent: int, one_each: bool) -> DataFrame:
+    """(a, b) of different components that share a rare shingle and leave room for a link.
+
+    ``one_each`` takes the least document of a component at each shingle, else all of them.
+    """
     mixed = rows.groupBy("item").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("item")
     rows = rows.join(mixed, "item")
     side = lambda p: [F.col(c).alias(p + c) for c in ("id", "n", "component", "at")]
-    x, y = rows.filter("indexed").select("item", *side("x_")), rows.select("item", *side("y_"))
+    one = lambda df: df.groupBy("item", "component").agg(F.min(F.struct("id", "n", "at")).alias("r")).select("item", "component", "r.*") if one_each else df
+    x, y = one(rows.filter("indexed")).select("item", *side("x_")), one(rows).select("item", *side("y_"))
     ordered = (F.col("x_n") < F.col("y_n")) | ((F.col("x_n") == F.col("y_n")) & (F.col("x_id") < F.col("y_id")))
     room = 1 + F.least(F.col("x_n") - F.col("x_at"), F.col("y_n") - F.col("y_at")) - 1
     enough = room * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n"))
