@@ -14,10 +14,15 @@ def _t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def filter_pushdown(spark, d):
-    """Expensive orders of one status: both predicates and two columns reach the scan."""
+    """Orders of one status below a key, as its SQL asks; does not grow with the table (``filter_pushdown_price`` does)."""
     return _t(spark, d, "orders").filter((F.col("o_orderstatus") == "F") & (F.col("o_orderkey") < 5000)).select("o_orderkey", "o_custkey")
 
 
+def filter_pushdown_price(spark, d):
+    """Expensive orders of one status: both predicates and two columns reach the scan."""
+    return _t(spark, d, "orders").filter((F.col("o_orderstatus") == "F") & (F.col("o_totalprice") > 250000)).select("o_orderkey", "o_custkey")
+
+
 def join_broadcast(spark, d):
     """Nations hold tens of rows at any scale."""
     return _t(spark, d, "customer").join(F.broadcast(_t(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n"))
@@ -167,6 +172,7 @@ def approx_distinct(spark, d):
 _E = f"WITH {O.edges(O.TRADE)}"
 OPERATORS = {
     "op_filter_pushdown": (filter_pushdown, "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F' AND o_orderkey < 5000"),
+    "op_filter_pushdown_price": (filter_pushdown_price, "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F' AND o_totalprice > 250000"),
     "op_join_broadcast": (join_broadcast, "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ALL"),
     "op_join_merge": (join_merge, "SELECT o_orderstatus, cast(sum(l_linenumber) AS BIGINT) AS lines FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL"),
     "op_join_semi": (join_semi, "SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity > 49)"),

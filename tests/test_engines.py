@@ -135,3 +135,14 @@ def test_path_queries(spark):
     assert not rpq.compile("a{2,3}", ["a"]).accepts(["a"]) and rpq.compile("a{2,3}", ["a"]).accepts(["a"] * 3)
     with pytest.raises(ValueError):
         rpq.compile("(a", ["a"])
+
+
+def test_filter_pushdown_price_grows_with_the_table(spark):
+    from semipath import catalog
+
+    for size in ("sf0.001", "sf0.01"):
+        d = f"/root/testdata/{size}"
+        orders = spark.read.parquet(f"{d}/orders.parquet").select("o_orderkey", "o_custkey", "o_orderstatus", "o_totalprice").collect()
+        want = sorted((r[0], r[1]) for r in orders if r["o_orderstatus"] == "F" and r["o_totalprice"] > 250000)
+        out = catalog.queries()["op_filter_pushdown_price"](spark, d).collect()
+        assert sorted(map(tuple, out)) == want and any(k >= 5000 for k, _ in want) == (size == "sf0.01")
