@@ -307,16 +307,31 @@ SELECT cast(id AS BIGINT) AS id, array_to_string(list_sort(m), '*') AS monomial,
 add("poly_chain", _poly_chain, _POLY.format(edges=O.edges(O.CHAIN), source=CHAIN_START))
 
 
-def _poly_dag(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """How-provenance on the road's first levels without returning edges; variables are weight classes."""
-    g = views.road(spark, sf_dir, back=False).restrict(F.col("dst") < 31)
+def _weight_classes(g: AnnotatedGraph) -> DataFrame:
+    """How-provenance from vertex 0 of an acyclic graph; an edge's variable is its weight modulo 3."""
     value = [F.array(F.struct(F.array(F.col("w") % 3).alias("m"), F.lit(1).cast("bigint").alias("c")))]
     return _poly_rows(relax.source(g.lift(polynomial(), value), 0, "topological").df)
 
 
+def _poly_dag(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How-provenance on the road's first levels without returning edges; variables are weight classes.
+
+    Cut to targets below 31, as its SQL is; ``poly_road_dag`` takes the whole view.
+    """
+    return _weight_classes(views.road(spark, sf_dir, back=False).restrict(F.col("dst") < 31))
+
+
 add("poly_small_dag", _poly_dag, _POLY.format(edges=O.edges(O.road(False)).replace("FROM raw)", "FROM raw WHERE dst < 31)"), source="0").replace("list_append(p.m, e.dst)", "list_append(p.m, e.w % 3)"))
 
 
+def _poly_road(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How-provenance on the whole road without returning edges. No SQL: it would enumerate every path; tests compare with brute force."""
+    return _weight_classes(views.road(spark, sf_dir, back=False))
+
+
+add("poly_road_dag", _poly_road)
+
+
 def _series(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Walks of at most three steps from click between event types, as a series up to degree 3 by elimination."""
     g = AnnotatedGraph.of(views.transition_graph(spark, sf_dir), series(3), [F.array(F.struct(F.array(F.col("src") * 10 + F.col("dst")).alias("m"), F.lit(1).cast("bigint").alias("c")))])

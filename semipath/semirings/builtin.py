@@ -118,9 +118,17 @@ def _combined(a: Column, degree: int | None = None) -> Column:
     """Sum the coefficients of equal monomials; monomials come out sorted."""
     if degree is not None:
         a = F.filter(a, lambda x: F.size(x["m"]) <= degree)
-    return F.element_at(
-        F.transform(F.array(a), lambda all_: F.transform(F.array_sort(F.array_distinct(F.transform(all_, lambda x: x["m"]))), lambda m: F.struct(m.alias("m"), F.aggregate(F.filter(all_, lambda x: x["m"] == m), F.lit(0).cast("bigint"), lambda s, x: s + x["c"]).alias("c")))), 1
-    )
+    let = lambda v, body: F.element_at(F.transform(F.array(v), body), 1)
+
+    def runs(x: Column) -> Column:
+        """Equal monomials stand together in the sorted ``x``: one slice each, so the work stays in proportion."""
+        n = F.size(x)
+        first = F.filter(F.sequence(F.lit(1), n), lambda i: (i == 1) | (F.get(x, i - 1)["m"] != F.get(x, i - 2)["m"]))
+        total = lambda begin, end: F.aggregate(F.slice(x, begin, end - begin), F.lit(0).cast("bigint"), lambda s, y: s + y["c"])
+        each = lambda b: F.transform(b, lambda i, k: F.struct(F.get(x, i - 1)["m"].alias("m"), total(i, F.coalesce(F.get(b, k + 1), n + 1)).alias("c")))
+        return F.when(n > 0, let(first, each)).otherwise(x)
+
+    return let(F.array_sort(a), runs)
 
 
 def _poly(name: str, degree: int | None, props: Props, star) -> Semiring:

@@ -146,3 +146,20 @@ def test_filter_pushdown_price_grows_with_the_table(spark):
         want = sorted((r[0], r[1]) for r in orders if r["o_orderstatus"] == "F" and r["o_totalprice"] > 250000)
         out = catalog.queries()["op_filter_pushdown_price"](spark, d).collect()
         assert sorted(map(tuple, out)) == want and any(k >= 5000 for k, _ in want) == (size == "sf0.01")
+
+
+def test_polynomials_over_the_whole_acyclic_road(spark, sf):
+    from semipath import catalog, views
+
+    edges, paths = {}, {0: {(): 1}}
+    for r in views.road(spark, sf, back=False).edges.collect():
+        edges.setdefault(r["src"], []).append((r["dst"], r["w"] % 3))
+    for v in sorted(edges):  # every edge leads to a larger vertex
+        for to, x in edges[v]:
+            at = paths.setdefault(to, {})
+            for m, c in paths[v].items():
+                k = tuple(sorted((*m, x)))
+                at[k] = at.get(k, 0) + c
+    want = {(v, "*".join(map(str, m)), c) for v, at in paths.items() for m, c in at.items()}
+    out = [tuple(r) for r in catalog.queries()["poly_road_dag"](spark, sf).collect()]
+    assert len(paths) == 1500 and len(out) == len(want) and set(out) == want
