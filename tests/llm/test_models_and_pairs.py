@@ -162,6 +162,26 @@ def test_language_id_odd_rows(spark):
     assert language_id.identify(documents(spark).limit(0)).count() == 0
 
 
+def test_language_id_has_no_caps(spark):
+    def words(lang, n):  # an alphabet of its own for each language
+        pick = random.Random(f"{lang}/{n}")
+        return " ".join("".join(chr(0x4E00 + 40 * lang + pick.randrange(12)) for _ in range(4)) for _ in range(30))
+
+    # 70 languages of 6 rows beside one of 6000, one declared twice, and a row without letters that declares the latter
+    docs = [(n, words(70, n), "l70", "a") for n in range(6000)] + [(10_000 + 10 * k + n, words(k, n), f"l{k:02}", "b") for k in range(70) for n in range(6)]
+    docs += [(20_000 + n, words(71, n), "rare", "b") for n in range(2)] + [(30_000, "12 34", "rare", "b")]
+    out = language_id.identify(spark.createDataFrame(docs, "doc_id long, text string, lang string, source string"), rows_per_language=100)
+    assert [r["doc_id"] for r in out.filter("language <> declared OR NOT kept").collect()] == [30_000]
+
+
+def test_language_id_counts_every_declaration(spark):
+    """1500 declarations a row, beyond the 1000 once counted: each has its own share."""
+    rows_ = [(n, f"d{n:04}", "en" if n % 2 else "de") for n in range(1500)]
+    found = language_id.log_shares(spark.createDataFrame(rows_, "doc_id long, declared string, by_text string"), "declared", ["de", "en"], 1.0).collect()
+    want = [np.log(2 / (750 + 1501)), np.log(1 / (750 + 1501))]
+    assert len(found) == 1500 and all(np.allclose(sorted(r["declared_share"], reverse=True), want) for r in found)
+
+
 @pytest.fixture(scope="module")
 def extractor():
     return html_extract.Extractor.train(200)
