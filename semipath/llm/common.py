@@ -30,8 +30,9 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-#: Rows that stand as Python objects at a time.
+#: Rows, and bytes, that stand as Python objects at a time (a longer row stands alone).
 ROWS = 1000
+PIECE_BYTES = 8 << 20
 
 
 def give_back() -> None:
@@ -43,21 +44,28 @@ def give_back() -> None:
         pass
 
 
-def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, after: Callable[[], None] | None = None) -> DataFrame:
-    """``work(*columns as lists)`` over pieces of every Arrow batch of ``df``; its dict becomes an output batch.
+def pieces(batch: pa.RecordBatch, most_rows: int) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch in order, halved until they keep to the rows and bytes that may stand at a time."""
+    if batch.num_rows > most_rows or (batch.num_rows > 1 and batch.nbytes > PIECE_BYTES):
+        half = batch.num_rows // 2
+        yield from pieces(batch.slice(0, half), most_rows)
+        yield from pieces(batch.slice(half), most_rows)
+    elif batch.num_rows:
+        yield batch
 
-    Only a piece of ``ROWS`` rows at a time stands as Python objects. ``after`` runs once a task is through its batches, to let go of what the worker need not keep.
+
+def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, arrow: bool = False) -> DataFrame:
+    """``work(*columns)`` over pieces of every Arrow batch of ``df``; its dict becomes an output batch.
+
+    Columns come as lists, with ``ROWS`` rows at most, or with ``arrow`` as Arrow arrays.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, ROWS):
-                piece = batch.slice(at, ROWS)
-                out = work(*(piece.column(n).to_pylist() for n in names))
+            for piece in pieces(batch, 1 << 30 if arrow else ROWS):
+                out = work(*(piece.column(n) if arrow else piece.column(n).to_pylist() for n in names))
                 made = {k: v if isinstance(v, pa.Array) else pa.array(v, types.field(k).type) for k, v in out.items()}
                 yield pa.RecordBatch.from_arrays([made[f.name] for f in types], schema=types)
-        if after is not None:
-            after()
         give_back()
 
     types = arrow_schema(schema)

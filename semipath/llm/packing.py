@@ -17,41 +17,42 @@ empty table gives no pieces; other columns are ignored.
 
 from __future__ import annotations
 
-import struct
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import cut
 from .common import by_batch, pick
-from .word_bpe import codec, forget_words
+from .word_bpe import codec, send_automaton
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
 def cut_pieces(docs: DataFrame, vocabulary: str, window: int, end_id: int, engine: str) -> DataFrame:
     """Pieces of every document's ids: full windows, then what remains."""
-    tail, step = struct.pack("<I", end_id), 4 * window
+    tail = np.array([end_id], np.uint32)
+    sent = send_automaton(docs.sparkSession, vocabulary, engine)
 
-    def work(ids: list, texts: list) -> dict:
-        c = codec(vocabulary, engine)
+    def work(ids: pa.Array, texts: pa.Array) -> dict:
+        flat, begins = codec(vocabulary, engine, sent).encode(texts)
         out: dict[str, list] = {k: [] for k in ("doc_id", "start", "length", "ids_crc32", "doc_tokens")}
-        for i, t in zip(ids, texts):
-            packed = c.pack(t or "") + tail
-            for at in range(0, len(packed), step):
-                part = packed[at : at + step]
+        for k, i in enumerate(ids.to_pylist()):
+            whole = np.concatenate([flat[begins[k] : begins[k + 1]], tail]).astype("<u4")
+            for at in range(0, len(whole), window):
+                part = whole[at : at + window]
                 out["doc_id"].append(i)
-                out["start"].append(at // 4)
-                out["length"].append(len(part) // 4)
+                out["start"].append(at)
+                out["length"].append(len(part))
                 out["ids_crc32"].append(zlib.crc32(part))
-                out["doc_tokens"].append(len(packed) // 4)
+                out["doc_tokens"].append(len(whole))
         return out
 
-    return by_batch(docs, PIECES, work, "doc_id", "text", after=forget_words)
+    return by_batch(docs, PIECES, work, "doc_id", "text", arrow=True)
 
 
 def least_slack(lengths: list[int], counts: dict[int, int], window: int) -> dict[int, int]:

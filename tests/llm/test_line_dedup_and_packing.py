@@ -5,7 +5,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
-from semipath.llm import bpe, line_dedup, packing
+from semipath.llm import bpe, line_dedup, packing, word_bpe
 from semipath.llm.queries import vocabulary
 
 from .fixtures import LINE, TEXTS, documents, rows
@@ -131,3 +131,50 @@ def test_least_slack_against_brute_force():
 
 def test_texts_cover_the_cases():
     assert None in TEXTS and "" in TEXTS and LINE in TEXTS
+
+
+def ends_by_hand(spelled, text):
+    return [sorted((k for k, s in enumerate(spelled) if s and text[:end][-len(s) :] == s), key=lambda k: -len(spelled[k])) for end in range(1, len(text) + 1)]
+
+
+def test_suffix_automaton_lists_the_tokens_that_end_everywhere():
+    import random
+
+    rng = random.Random(7)
+    for _ in range(40):
+        spelled = sorted({tuple(rng.choice((1, 2, 300)) for _ in range(rng.randint(1, 5))) for _ in range(rng.randint(1, 25))} | {(1,), (2,), (300,)})
+        auto = word_bpe.SuffixAutomaton.of(spelled)
+        text = tuple(rng.choice((1, 2, 300)) for _ in range(40))
+        state, matched, got = 0, 0, []
+        for symbol in text:
+            state, matched = auto.step(state, matched, symbol)
+            got.append([k for k, _ in auto.endings(state, matched)])
+        assert got == ends_by_hand(spelled, text)
+        assert len(auto.link) <= max(2, 2 * sum(map(len, spelled)))
+
+
+def test_codec_equals_the_library_on_odd_texts_and_when_its_tables_start_anew(tokenizer, monkeypatch):
+    import random
+
+    import pyarrow as pa
+
+    rng = random.Random(5)
+    odd = ["it's 42 don't !!'s 'tis <|endoftext|> x<|startoftext|>y <|ENDOFTEXT|>", "", "a'", "İstanbul ıſß ŉ", "x\x85y\xa0z\x0bq\x1cw", "a1b2 ½²³ª º", "Σ ΑΣ日本語 é K", "y" * 70_000]
+    for _ in range(400):
+        odd.append("".join(chr(rng.choice([rng.randrange(0x180), rng.randrange(32, 127), 39, 32, rng.choice([0x3B1, 0x301, 0x4E00, 0x1F600, 0x2028, 0x130])])) for _ in range(rng.randrange(80))))
+    monkeypatch.setattr(word_bpe, "MOST_REMEMBERED", 50)
+    monkeypatch.setattr(word_bpe, "MOST_BYTES", 2000)
+    codec = word_bpe.WordCodec(vocabulary())
+    want = [tokenizer.encode(t, add_special_tokens=False).ids for t in odd]
+    for at in range(0, len(odd), 50):
+        ids, begins = codec.encode(pa.array(odd[at : at + 50]))
+        assert [list(ids[a:b]) for a, b in zip(begins, begins[1:])] == want[at : at + 50]
+        assert codec.decode(ids, begins).to_pylist() == [tokenizer.decode(w, skip_special_tokens=False) for w in want[at : at + 50]]
+
+
+def test_bpe_cases(spark):
+    assert bpe.round_trip_digest(documents(spark).limit(0), vocabulary()).count() == 0
+    assert bpe.encode(documents(spark).limit(0), vocabulary()).count() == 0
+    strange = spark.createDataFrame([(1, [320, None, -4, 10**9, 49407]), (2, None), (3, [])], "doc_id long, ids array<long>")
+    got = dict(bpe.decode(strange, vocabulary()).collect())
+    assert got[2] == got[3] == "" and got[1].endswith(" <|endoftext|>") and got[1].count(" ") == 1
