@@ -4,12 +4,12 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..graph import AnnotatedGraph
 from ..result import ProvResult, Stats
-from ..runtime import cut, cut_counted
+from ..runtime import cut, discard, reread, store, tidy
 from .loop import BROADCAST_ROWS
 
 
@@ -21,23 +21,44 @@ def seeds(g: AnnotatedGraph, sources) -> DataFrame:
     return g.edges.sparkSession.createDataFrame([(k, i) for k, i in enumerate(ids)], "qid int, id bigint")
 
 
+#: Layers of visited vertices that are read side by side before they become one table.
+MOST_LAYERS = 16
+
+
+@tidy
 def bfs(g: AnnotatedGraph, sources, max_hops: int | None = None) -> ProvResult:
-    """(qid, id, hops): fewest edges from every source. Visited layers are appended, never rewritten."""
+    """(qid, id, hops): fewest edges from every source.
+
+    Visited layers are files of one scan, made one table every ``MOST_LAYERS`` layers, so that plans do not grow with the depth.
+    """
     started, stats = time.perf_counter(), Stats("bfs")
+    spark = g.edges.sparkSession
     edges = cut(g.edges.select("src", "dst").distinct(), "edges")
-    layer, got = cut_counted(seeds(g, sources).distinct().withColumn("hops", F.lit(0)), "layer")
-    visited, size = layer, got["n"]
+    begin = seeds(g, sources).distinct().withColumn("hops", F.lit(0))
+    paths: list[str] = []
+
+    def visited() -> DataFrame:
+        return spark.read.schema(begin.schema).parquet(*paths)
+
+    def keep(layer: DataFrame) -> tuple[DataFrame, int]:
+        seen = Observation()
+        paths.append(store(layer.observe(seen, F.count(F.lit(1)).alias("n")), "layer"))
+        return reread(begin, paths[-1]), seen.get["n"]
+
+    layer, size = keep(begin)
     while size and (max_hops is None or stats.supersteps < max_hops):
         front = layer.select("qid", F.col("id").alias("src"))
         front = F.broadcast(front) if size <= BROADCAST_ROWS else front
         met = edges.join(front, "src").select("qid", F.col("dst").alias("id")).distinct()
-        layer, got = cut_counted(met.join(visited, ["qid", "id"], "left_anti").withColumn("hops", F.lit(stats.supersteps + 1)), "layer")
-        size = got["n"]
+        if len(paths) > MOST_LAYERS:
+            old, paths = paths, [store(visited(), "layer")]
+            for path in old[:-1]:
+                discard(spark, path)
+        layer, size = keep(met.join(visited(), ["qid", "id"], "left_anti").withColumn("hops", F.lit(stats.supersteps + 1)))
         stats.supersteps += 1
         stats.accepted += size
-        visited = visited.unionByName(layer)
     stats.seconds = time.perf_counter() - started
-    return ProvResult(visited, stats)
+    return ProvResult(visited(), stats)
 
 
 def bfs_sql(g: AnnotatedGraph, source: int, max_hops: int, view: str = "semipath_edges") -> DataFrame:

@@ -14,12 +14,13 @@ from pyspark.sql import functions as F
 
 from ..graph import AnnotatedGraph
 from ..result import ProvResult, Stats
-from ..runtime import cut, cut_counted
+from ..runtime import cut, cut_counted, tidy
 from . import loop
 from .bfs import bfs, seeds
 from .settle import start
 
 
+@tidy
 def source(
     g: AnnotatedGraph, s, queue: str = "fifo", width: int | None = None, source_value: str = "definition", max_supersteps: int = 10_000, deadline: float | None = None
 ) -> ProvResult:
@@ -41,11 +42,10 @@ def source(
         if queue == "best":
             if sr.best_first is None:
                 raise ValueError(f"{sr.name} has no key to take the best residual by")
-            key = sr.best_first(sr.cols("r_"))
             if width is None:
                 width = edges.agg(F.max(sr.best_first(sr.cols()))).first()[0] or 1
-            by = ["qid"] if many else []
-            pick = lambda rows: loop.with_best(rows, key, by).filter(key < F.col("best") + width)
+            runs = tuple(range(len(s))) if many and not isinstance(s, DataFrame) else None
+            pick = loop.by_rule(sr, lambda k, best: k < best + width, ["qid"] if many else [], runs)
         elif queue != "fifo":
             raise ValueError(f"unknown queue {queue!r}")
         out = loop.run(sr, seed, edges, f"relax_{queue}", keys, pick=pick, residual_is_value=sr.props.oplus_idempotent and sr.props.zero_closed, max_supersteps=max_supersteps, deadline=deadline)
@@ -59,6 +59,7 @@ def source(
     return out
 
 
+@tidy
 def pair(g: AnnotatedGraph, s: int, t: int, width: int | None = None) -> ProvResult:
     """The value at t; ends when no residual can reach better than the worst entry that t keeps (positive weights)."""
     sr = g.semiring
@@ -77,7 +78,7 @@ def pair(g: AnnotatedGraph, s: int, t: int, width: int | None = None) -> ProvRes
         return row["t"] is not None and (row["p"] is None or row["t"] <= row["p"])
 
     seed = start(sr, seeds(g, s).drop("qid"))
-    pick = lambda rows: loop.with_best(rows, key, []).filter(key < F.col("best") + width)
+    pick = loop.by_rule(sr, lambda k, best: k < best + width, [], None)
     out = loop.run(sr, seed, edges, "relax_pair", pick=pick, residual_is_value=sr.props.zero_closed and sr.props.oplus_idempotent, stop=settled)
     return ProvResult(out.df.filter(F.col("id") == t), out.stats)
 

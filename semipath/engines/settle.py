@@ -3,6 +3,7 @@
 A vertex whose pending value is best can never improve, since extending a path cannot improve it.
 Schedules differ in how many vertices one round takes:
 
+* ``auto``: ``heap`` where the edges are few enough and the value has an order in Python, else ``bucket``.
 * ``ties``: all pending vertices of the best key; each vertex is expanded once.
 * ``outbound``: every vertex no worse than the best pending value extended by its own best outgoing
   edge; still one expansion a vertex, in far fewer rounds.
@@ -18,13 +19,14 @@ import heapq
 import time
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import AnnotatedGraph
 from ..result import ProvResult, Stats
-from ..runtime import cut
+from ..runtime import cut, cut_counted, tidy
 from ..semirings import Semiring
 from . import loop
 from .bfs import bfs, seeds
@@ -41,17 +43,17 @@ def start(sr: Semiring, seed: DataFrame) -> DataFrame:
     return seed.select("*", *sr.named(sr.one()))
 
 
-def picker(sr: Semiring, edges: DataFrame, schedule: str, width: int | None, by: list[str], edge_keys: tuple[str, ...] = ()):
-    """How a schedule narrows the pending rows of a round."""
+def picker(sr: Semiring, edges: DataFrame, schedule: str, width: int | None, by: list[str], edge_keys: tuple[str, ...] = (), runs: tuple[int, ...] | None = None):
+    """How a schedule narrows the pending rows of a round; ``runs`` are the values of ``by`` where they are few and known."""
     key = sr.best_first(sr.cols("r_"))
     if schedule == "all":
         return None
     if schedule == "ties":
-        return lambda rows: loop.with_best(rows, key, by).filter(key == F.col("best"))
+        return loop.by_rule(sr, lambda k, best: k == best, by, runs)
     if schedule == "bucket":
         if width is None:
             width = edges.agg(F.max(sr.best_first(sr.cols()))).first()[0] or 1
-        return lambda rows: loop.with_best(rows, key, by).filter(F.floor(key / width) == F.floor(F.col("best") / width))
+        return loop.by_rule(sr, lambda k, best: F.floor(k / width) == F.floor(best / width), by, runs)
     if schedule == "outbound":
         on = ["src", *edge_keys]
         best_out = cut(edges.groupBy(*on).agg(F.min_by(F.struct(*sr.cols()), sr.best_first(sr.cols())).alias("o")).select(F.col("src").alias("id"), *edge_keys, "o"), "best-out")
@@ -68,7 +70,17 @@ def picker(sr: Semiring, edges: DataFrame, schedule: str, width: int | None, by:
     raise ValueError(f"unknown schedule {schedule!r}")
 
 
-def source(g: AnnotatedGraph, s, schedule: str = "bucket", width: int | None = None, zero_stop: bool = True, deadline: float | None = None, max_supersteps: int = 10_000) -> ProvResult:
+def heap_fits(sr: Semiring, edges: DataFrame) -> bool:
+    """Whether one task may hold the edges: their number is counted, and values are plain numbers."""
+    try:
+        py_key(sr)
+    except ValueError:
+        return False
+    return all(t in ("bigint", "boolean") for _, t in sr.columns) and edges.count() <= HEAP_ROWS
+
+
+@tidy
+def source(g: AnnotatedGraph, s, schedule: str = "auto", width: int | None = None, zero_stop: bool = True, deadline: float | None = None, max_supersteps: int = 10_000) -> ProvResult:
     """(id, value) from one source, (qid, id, value) from several."""
     sr = g.semiring
     require(sr)
@@ -78,43 +90,60 @@ def source(g: AnnotatedGraph, s, schedule: str = "bucket", width: int | None = N
     if schedule == "levels":
         return _levels(g, s)
     edges = cut(g.merge_parallel().edges, "edges")
+    if schedule == "auto":
+        schedule = "heap" if heap_fits(sr, edges) else "bucket" if sr.columns[0][1] == "bigint" else "all"
     if schedule == "heap":
         return _heap(sr, edges, start(sr, seed), keys)
-    pick = picker(sr, edges, schedule, width, ["qid"] if many else [])
+    runs = tuple(range(len(s))) if many and not isinstance(s, DataFrame) else None
+    pick = picker(sr, edges, schedule, width, ["qid"] if many else [], runs=runs)
     return loop.run(sr, start(sr, seed), edges, f"settle_{schedule}", keys, pick=pick, zero_stop=zero_stop, deadline=deadline, max_supersteps=max_supersteps)
 
 
+@tidy
 def pair(g: AnnotatedGraph, s: int, t: int, schedule: str = "bucket", width: int | None = None) -> ProvResult:
     """The value at t only; rounds end once nothing pending is better than t's value."""
     sr = g.semiring
     require(sr)
+    if schedule not in ("ties", "bucket"):
+        raise ValueError("pair settles by ties or buckets")
     edges = cut(g.merge_parallel().edges, "edges")
-
-    def settled(state: DataFrame) -> bool:
-        at = F.min(F.when(F.col("id") == t, sr.best_first(sr.cols("v_"))))
-        pending = F.min(F.when(F.col(f"r_{sr.names[0]}").isNotNull(), sr.best_first(sr.cols("r_"))))
-        row = state.agg(at.alias("t"), pending.alias("p")).first()
-        return row["t"] is not None and (row["p"] is None or row["t"] <= row["p"])
-
     seed = start(sr, seeds(g, s).drop("qid"))
-    out = loop.run(sr, seed, edges, f"settle_{schedule}_pair", pick=picker(sr, edges, schedule, width, []), stop=settled)
+    out = loop.run(sr, seed, edges, f"settle_{schedule}_pair", pick=picker(sr, edges, schedule, width, []), target=t)
     return ProvResult(out.df.filter(F.col("id") == t), out.stats)
 
 
-def dijkstra(sr: Semiring, edges: dict[int, list], begin: int, key) -> dict:
-    """The single-process form: values of settled vertices."""
+class Adjacency:
+    """Edges as arrays sorted by source: a broadcast of some 16 bytes an edge and 8 a value."""
+
+    def __init__(self, src: np.ndarray, dst: np.ndarray, values: list[np.ndarray]):
+        order = np.argsort(src, kind="stable")
+        self.ids, first = np.unique(src[order], return_index=True)
+        self.begin = np.append(first, len(src))
+        self.dst, self.values = dst[order], [v[order] for v in values]
+
+    def thaw(self) -> tuple[dict[int, tuple[int, int]], list[int], list[tuple]]:
+        """Python objects for one task's run: range of edges by vertex, targets, values."""
+        begin = self.begin.tolist()
+        return {v: (begin[i], begin[i + 1]) for i, v in enumerate(self.ids.tolist())}, self.dst.tolist(), list(zip(*(v.tolist() for v in self.values)))
+
+
+def heap_values(sr: Semiring, near: tuple, begin: int, key) -> tuple[dict, int]:
+    """Values of settled vertices by a queue that a single process holds, and the edges it has extended."""
+    ranges, to, weights = near
     done: dict = {}
-    queue, n = [(key(sr.py.one), 0, begin, sr.py.one)], 0
+    queue, n, met = [(key(sr.py.one), 0, begin, sr.py.one)], 0, 0
     while queue:
         _, _, v, value = heapq.heappop(queue)
         if v in done:
             continue
         done[v] = value
-        for to, w in edges.get(v, ()):
-            if to not in done and (got := sr.py.times(value, w)) is not None:
+        first, last = ranges.get(v, (0, 0))
+        met += last - first
+        for i in range(first, last):
+            if to[i] not in done and (got := sr.py.times(value, weights[i])) is not None:
                 n += 1
-                heapq.heappush(queue, (key(got), n, to, got))
-    return done
+                heapq.heappush(queue, (key(got), n, to[i], got))
+    return done, met
 
 
 def py_key(sr: Semiring):
@@ -138,20 +167,20 @@ def _heap(sr: Semiring, edges: DataFrame, seed: DataFrame, keys: tuple[str, ...]
         raise ValueError(f"{n} edges are too many for one task; use another schedule")
     started, names, key = time.perf_counter(), sr.names, py_key(sr)
     table = edges.select("src", "dst", *names).toPandas()  # a checked number of rows
-    near: dict[int, list] = {}
-    for row in table.itertuples(index=False):
-        near.setdefault(int(row[0]), []).append((int(row[1]), tuple(row[2:])))
-    sent = edges.sparkSession.sparkContext.broadcast(near)
+    sent = edges.sparkSession.sparkContext.broadcast(Adjacency(table["src"].to_numpy(), table["dst"].to_numpy(), [table[x].to_numpy() for x in names]))
+    kinds = {"qid": "int", "id": "bigint"} | dict(sr.columns)
 
     def one(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        near = None
         for pdf in batches:
+            near = near or sent.value.thaw()
             for rec in pdf.to_dict("records"):
-                found = dijkstra(sr, sent.value, int(rec["id"]), key)
-                yield pd.DataFrame([{**rec, "id": v, **dict(zip(names, value))} for v, value in found.items()])
+                found, met = heap_values(sr, near, int(rec["id"]), key)
+                rows = pd.DataFrame([{**rec, "id": v, **dict(zip(names, value))} for v, value in found.items()])
+                yield rows.assign(met=np.where(np.arange(len(rows)) == 0, met, 0))
 
-    kinds = {"qid": "int", "id": "bigint"} | dict(sr.columns)
-    df = cut(seed.mapInPandas(one, ", ".join(f"{c} {kinds[c]}" for c in [*keys, *names])), "heap")
-    return ProvResult(df, Stats("settle_heap", 1, seconds=time.perf_counter() - started))
+    out, counted = cut_counted(seed.mapInPandas(one, ", ".join(f"{c} {kinds[c]}" for c in [*keys, *names]) + ", met bigint"), "heap", met=F.sum("met"))
+    return ProvResult(out.drop("met"), Stats("settle_heap", 1, attempted=counted["met"] or 0, accepted=counted["n"], seconds=time.perf_counter() - started))
 
 
 def _levels(g: AnnotatedGraph, s: int) -> ProvResult:

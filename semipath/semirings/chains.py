@@ -19,6 +19,7 @@ class TooLarge(ValueError):
 
 
 def freeze(v):
+    v = v.tolist() if hasattr(v, "tolist") else v
     return tuple(freeze(x) for x in v) if isinstance(v, (list, tuple)) else v
 
 
@@ -105,13 +106,14 @@ def chain_cover(poset: list[tuple], sr: Semiring, method: str = "matching", limi
 
 @dataclass
 class ChainCode:
-    """How values become levels on chains and back. Level 0 is the chain's added bottom."""
+    """How values become levels on chains and back. Level 0 is the chain's added bottom, the semiring's zero; larger is better."""
 
     n_chains: int
     tops: list[int]
-    decompose: Callable[[DataFrame, Semiring], DataFrame]  # adds ``levels`` array<int> in chain order
+    decompose: Callable[[DataFrame, Semiring], DataFrame]  # adds ``levels`` array<bigint> in chain order
     recompose: Callable[[DataFrame, Semiring, list[str]], DataFrame]  # (keys, dim, level) to (keys, values)
     kind: str
+    level_of: Callable[[tuple, int], int]  # one value's level on one chain, in plain Python
 
 
 def levels_of(x: tuple, chains: list[list[tuple]], sr: Semiring) -> tuple[int, ...]:
@@ -158,24 +160,24 @@ def build_code(sr: Semiring, values: DataFrame | None = None, limit: int = 4096,
 
 
 def _column_code(sr: Semiring, descending: bool) -> ChainCode:
-    """Every column is a chain; its levels are the values, mirrored where smaller is better.
+    """Every column is a chain; its levels are the distances of the values from that column's zero.
 
-    Mirroring keeps larger levels better, so that ⊕ is the larger and ⊗ the smaller level throughout.
+    So larger levels are better, ⊕ is the larger and ⊗ the smaller level throughout.
     """
-    flip = (lambda c: -c) if descending else (lambda c: c)
+    zeros = [_zero_of(sr, i) for i in range(len(sr.names))]
+    flip = lambda c, i: zeros[i] - c if descending else c - zeros[i]
+    back = lambda c, i: zeros[i] - c if descending else c + zeros[i]
     boolean = sr.name == "boolean"
 
     def decompose(df: DataFrame, sr: Semiring) -> DataFrame:
-        return df.withColumn("levels", F.array(*(flip(F.col(n).cast("bigint")) for n in sr.names)))
+        return df.withColumn("levels", F.array(*(flip(F.col(n).cast("bigint"), i) for i, n in enumerate(sr.names))))
 
     def recompose(df: DataFrame, sr: Semiring, keys: list[str]) -> DataFrame:
-        at = lambda i: F.max(F.when(F.col("dim") == i, flip(F.col("level"))))
-        zero = lambda n, i: F.coalesce(at(i), F.lit(_zero_of(sr, i)))
-        cols = [zero(n, i).cast("boolean" if boolean else "bigint").alias(n) for i, n in enumerate(sr.names)]
-        return df.groupBy(*keys).agg(*cols)
+        at = lambda i: back(F.coalesce(F.max(F.when(F.col("dim") == i, F.col("level"))), F.lit(0)), i)
+        return df.groupBy(*keys).agg(*(at(i).cast("boolean" if boolean else "bigint").alias(n) for i, n in enumerate(sr.names)))
 
-    one = [-(x if isinstance(x, int) else int(x)) if descending else int(x) for x in sr.py.one]
-    return ChainCode(len(sr.names), one, decompose, recompose, "columns")
+    one = [flip(int(x), i) for i, x in enumerate(sr.py.one)]
+    return ChainCode(len(sr.names), one, decompose, recompose, "columns", lambda value, dim: flip(int(value[dim]), dim))
 
 
 def _zero_of(sr: Semiring, i: int) -> int:
@@ -204,7 +206,7 @@ def lattice_code(sr: Semiring, values: list[tuple], limit: int = 4096, max_chain
         table = df.sparkSession.createDataFrame(rows, f"dim int, level bigint, {shape}")
         return df.filter("level > 0").join(F.broadcast(table), ["dim", "level"]).groupBy(*keys).agg(*sr.named(sr.plus_agg(sr.cols())))
 
-    return ChainCode(len(chains), [len(c) for c in chains], decompose, recompose, "lattice")
+    return ChainCode(len(chains), [len(c) for c in chains], decompose, recompose, "lattice", lambda value, dim: code[freeze(value)][dim])
 
 
 def top_levels(code: ChainCode) -> list[Column]:
