@@ -8,10 +8,13 @@ so texts are neither joined nor shuffled.
 
 The arrays travel as one broadcast while they fit ``broadcast_bytes`` (20.5 bytes a key, known before
 anything is gathered). Beyond that the probes, not the texts, are routed to their shard by a salted
-cogroup, and only documents that lose lines meet their drop lists again.
+cogroup, and documents meet the hashes they lose again by a join of texts with drop lists.
 
-Defined cases: a null or empty text is one empty line; every row counts as a document, also where
-rows or ids repeat; an empty table gives an empty result; other columns are ignored.
+Whether a line goes depends on its key and its row's id alone, so both ways treat every row alike.
+
+Defined cases: a null or empty text is one empty line; rows that share an id are one document where
+documents are counted, and each gives a row; a row without an id counts as none and keeps no repeated line;
+an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,6 +31,7 @@ from .common import WHITE, by_batch, pick
 
 KEYS_PER_SHARD = 1 << 16
 BYTES_PER_KEY = 20.5
+BROADCAST_IDS = 1 << 20
 STRIP = WHITE.encode()
 
 
@@ -113,7 +117,7 @@ class PerfectHash:
 
     def probe(self, h1: np.ndarray, h2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Whether each key is held, and its keeping document."""
-        if not len(self.n) or not len(h1):
+        if not len(self.fingerprint) or not len(h1):
             return np.zeros(len(h1), bool), np.zeros(len(h1), np.int64)
         shard = shard_of(h2, len(self.n))
         bucket = self.buckets_from[shard] + (spread(h1, 1) % self.buckets[shard].astype(np.uint64)).astype(np.int64)
@@ -142,7 +146,11 @@ def repeated_keys(docs: DataFrame, min_docs: int, min_chars: int) -> DataFrame:
         return {"h1": pa.array(h1), "h2": pa.array(h2), "doc_id": out_id}
 
     keys = by_batch(docs, "h1 long, h2 long, doc_id long", emit, "doc_id", "text")
-    return keys.groupBy("h1", "h2").agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper")).filter(F.col("n_docs") >= min_docs)
+    again = cut(docs.groupBy("doc_id").agg(F.count("*").alias("n")).filter((F.col("n") > 1) & F.col("doc_id").isNotNull()).select("doc_id"), "again")
+    if n_again := again.count():
+        again = F.broadcast(again) if n_again <= BROADCAST_IDS else again
+        keys = keys.join(again, "doc_id", "left_anti").unionByName(keys.join(again, "doc_id", "left_semi").distinct())
+    return keys.groupBy("h1", "h2").agg(F.count("doc_id").alias("n_docs"), F.max("doc_id").alias("keeper")).filter(F.col("n_docs") >= min_docs)
 
 
 def build_index(repeated: DataFrame, n_shards: int) -> DataFrame:
@@ -186,9 +194,10 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     def probe(ids: list, texts: list, *carried: list) -> dict:
         split = [long_keys(t, min_chars) for t in texts]
         h1, h2 = halves([h for _, _, hs in split for h in hs])
-        owner = np.repeat(np.array([-1 if i is None else i for i in ids], np.int64), [len(hs) for _, _, hs in split])
+        n = [len(hs) for _, _, hs in split]
+        owner, nameless = np.repeat(np.array([i or 0 for i in ids], np.int64), n), np.repeat(np.array([i is None for i in ids], bool), n)
         held, keeper = sent.value.probe(h1, h2)
-        lost, at, done = held & (keeper != owner), 0, []
+        lost, at, done = held & (nameless | (keeper != owner)), 0, []
         for i, (lines, nos, hs) in zip(ids, split):
             drop = {nos[k] for k in np.flatnonzero(lost[at : at + len(hs)])} if len(hs) else set()
             at += len(hs)
@@ -206,37 +215,43 @@ def _routed(docs: DataFrame, repeated: DataFrame, index: DataFrame, n_shards: in
     """For an index too large to send: probes go to their shard, salted by how often its keys occur."""
 
     def emit(ids: list, texts: list) -> dict:
-        out_id, out_no, out = [], [], []
+        out_id, out = [], []
         for i, t in zip(ids, texts):
-            _, nos, hs = long_keys(t, min_chars)
-            out += hs
-            out_no += nos
-            out_id += [i] * len(hs)
+            found = set(long_keys(t, min_chars)[2])
+            out += found
+            out_id += [i] * len(found)
         h1, h2 = halves(out)
-        return {"h1": pa.array(h1), "h2": pa.array(h2), "doc_id": out_id, "line_no": out_no}
+        return {"h1": pa.array(h1), "h2": pa.array(h2), "doc_id": out_id}
 
     def look(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if left.empty or right.empty:
-            return pd.DataFrame({"doc_id": pd.Series(dtype="int64"), "line_no": pd.Series(dtype="int64")})
+            return pd.DataFrame({"doc_id": pd.Series(dtype="Int64"), "key": pd.Series(dtype="object")})
         r = right.iloc[0]
         own = PerfectHash([{"shard": 0, "seeds": np.frombuffer(r["seeds"], np.int32), "fingerprint": np.frombuffer(r["fingerprint"], np.int64), "keeper": np.frombuffer(r["keeper"], np.int64)}])
         held, keeper = own.probe(left["h1"].to_numpy(), left["h2"].to_numpy())
-        return left.loc[held & (keeper != left["doc_id"].to_numpy()), ["doc_id", "line_no"]]
+        owner = left["doc_id"].astype("Int64")
+        lost = left[held & (owner.isna() | (owner.fillna(0).to_numpy() != keeper))]
+        keys = np.ascontiguousarray(lost[["h1", "h2"]].to_numpy(dtype="<i8"))
+        return pd.DataFrame({"doc_id": lost["doc_id"].astype("Int64"), "key": [k.tobytes() for k in keys]})
 
     shard = (F.shiftrightunsigned("h2", 8) % n_shards).alias("shard")
     salts = repeated.groupBy(shard).agg(F.greatest(F.lit(1), F.ceil(F.sum("n_docs") * 2 / rows_per_task)).cast("long").alias("n_salts"))
-    probes = by_batch(docs, "h1 long, h2 long, doc_id long, line_no long", emit, "doc_id", "text").withColumn("shard", F.shiftrightunsigned("h2", 8) % n_shards)
+    probes = by_batch(docs, "h1 long, h2 long, doc_id long", emit, "doc_id", "text").withColumn("shard", F.shiftrightunsigned("h2", 8) % n_shards)
     probes = probes.join(salts, "shard").withColumn("salt", F.pmod(F.xxhash64("h1", "doc_id"), "n_salts")).drop("n_salts")
     copies = index.join(salts.select(F.col("shard").alias("s"), F.col("n_salts").alias("copies")), F.col("shard") == F.col("s"))
     copies = copies.select("shard", "seeds", "fingerprint", "keeper", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)).alias("salt"))
-    lost = probes.groupBy("shard", "salt").cogroup(copies.groupBy("shard", "salt")).applyInPandas(look, "doc_id long, line_no long")
-    drops = lost.groupBy("doc_id").agg(F.collect_set("line_no").alias("drops"))
+    lost = probes.groupBy("shard", "salt").cogroup(copies.groupBy("shard", "salt")).applyInPandas(look, "doc_id long, key binary")
+    drops = lost.groupBy(F.col("doc_id").alias("owner")).agg(F.collect_set("key").alias("drops"))
 
     def apply(ids: list, texts: list, drops: list, *carried: list) -> dict:
-        done = [finish(i, (t or "").encode("utf-8", "surrogatepass").split(b"\n"), set(d or ())) for i, t, d in zip(ids, texts, drops)]
+        done = []
+        for i, t, d in zip(ids, texts, drops):
+            lines, at, hashes = long_keys(t, min_chars)
+            gone = set(d or ())
+            done.append(finish(i, lines, {n for n, h in zip(at, hashes) if h in gone}))
         return finished(ids, done, dict(zip(carry, carried)))
 
-    return by_batch(docs.join(drops, "doc_id", "left"), schema, apply, "doc_id", "text", "drops", *carry)
+    return by_batch(docs.join(drops, F.col("doc_id").eqNullSafe(F.col("owner")), "left"), schema, apply, "doc_id", "text", "drops", *carry)
 
 
 def digest(kept: DataFrame) -> DataFrame:

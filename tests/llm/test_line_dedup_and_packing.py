@@ -21,7 +21,7 @@ def brute_dedup(docs):
     held = defaultdict(set)
     for i, t in docs:
         for line in (t or "").split("\n"):
-            held[key_of(line)].add(i)
+            held[key_of(line)].update(() if i is None else (i,))
     out = []
     for i, t in docs:
         lines = (t or "").split("\n")
@@ -38,6 +38,21 @@ def test_line_dedup(spark, sf, source, limit):
     assert got == brute_dedup([(r["doc_id"], r["text"]) for r in df.select("doc_id", "text").collect()])
 
 
+@pytest.mark.parametrize("limit", [64 << 20, 0])
+def test_line_dedup_counts_documents_and_drops_by_row(spark, limit):
+    import random
+
+    rng = random.Random(2)
+    lines = [LINE, LINE.upper() + " ", "B" + LINE, "c" * 40, "short", "d" * 39 + "é", "only here " * 5]
+    one_id = [(1, LINE)] * 5  # five rows of one document are one document
+    other_text = [(i, LINE) for i in range(5)] + [(9, LINE), (1, "other one\nsecond\n" + LINE)]
+    loose = [(rng.choice([None, 0, 1, 2, 3, 4, 5, 6, 7]), "\n".join(rng.choice(lines) for _ in range(rng.randint(0, 6)))) for _ in range(60)]
+    for rows_in in (one_id, other_text, loose):
+        df = spark.createDataFrame(rows_in, "doc_id long, text string")
+        got = rows(line_dedup.digest(line_dedup.dedup_lines(df, broadcast_bytes=limit)), "doc_id", "n_lines", "n_dropped", "kept_sha256")
+        assert got == brute_dedup(rows_in)
+
+
 def test_line_dedup_empty_and_carried(spark):
     assert line_dedup.dedup_lines(documents(spark).limit(0)).count() == 0
     got = line_dedup.dedup_lines(documents(spark), carry=("lang", "source"))
