@@ -69,6 +69,9 @@ def made_page(rng: random.Random) -> str:
     def paragraph() -> str:
         kind = rng.random()
         mark = " data-m"
+        if kind < 0.08:
+            extra = rng.choice((f"<button>{sentence(1, 3)}</button>", f"<svg><text>{word()}</text></svg>", f"<select><option>{word()}<option>{word()}</select>", f"<math{mark}>{word()} = {word()}</math>", f"<object{mark}>{prose(1, 2)}</object>", f"<noscript{mark}>{prose(1, 2)}</noscript>"))
+            return f"<p{mark}>{prose(1, 3)} {extra} {prose(1, 2)}</p>"
         if kind < 0.62:
             return f"<p{mark}>{prose()}</p>"
         if kind < 0.72:
@@ -84,10 +87,13 @@ def made_page(rng: random.Random) -> str:
         return f"<p{mark}>{sentence(1, 3)}</p>"
 
     body = [paragraph() for _ in range(rng.randint(1, 14))]
+    brief = rng.random() < 0.15
+    if brief:  # an article of a few words
+        body = [f"<p data-m>{sentence(1, 3)}</p>" for _ in range(rng.randint(1, 2))]
     if rng.random() < 0.3:
         body.insert(rng.randint(0, len(body)), part(rng.choice(("ad", "share", "aside", "form"))))
     dirty = any(f"<{PARTS[k][0]}" in b and "data-m" not in b for b in body for k in PARTS)
-    title = f"<h1 data-m>{sentence(2, 14)}</h1>" if rng.random() < 0.85 else ""
+    title = f"<h1 data-m>{sentence(1, 3) if brief else sentence(2, 14)}</h1>" if rng.random() < 0.85 else ""
     tag = rng.choice(("article", "article", "article", "main", "div", "section"))
     names = MAIN_NAMES if tag in ("article", "main") else MAIN_NAMES[:-1]
     article = f"<{tag}{attrs(names, '' if dirty else ' data-m')}>{title}{''.join(body)}</{tag}>"
@@ -99,21 +105,10 @@ def made_page(rng: random.Random) -> str:
     return f"<!DOCTYPE html><html>{head}<body>{''.join(before)}{article}{''.join(after)}" + ("</body></html>" if rng.random() < 0.9 else "")
 
 
-def node_labels(html: str, page: Page) -> list[int]:
-    """Labels of a made page's nodes from their marks, found again in page order."""
-    from .dom import BLOCK, TAG
-
-    marks, at = [False], 0
-    raw = ("script", "title")
-    while m := TAG.search(html, at):
-        at = m.end()
-        if m[2] and not m[1]:
-            name = m[2].lower()
-            if name in raw:
-                at = html.index(f"</{name}>", at)
-            elif name in BLOCK and name not in ("html", "body"):
-                marks.append("data-m" in m[3])
-    held = [m or False for m in marks]
+def node_labels(page: Page) -> list[int]:
+    """Labels of a made page's nodes from their marks."""
+    marks = ["data-m" in node.attributes for node in page.nodes]
+    held = list(marks)
     for node in reversed(page.nodes):
         if node.parent and held[node.at]:
             held[node.parent.at] = True
@@ -132,7 +127,7 @@ class Extractor:
             html = made_page(rng)
             page = Page(html)
             x += features(page)
-            y += node_labels(html, page)
+            y += node_labels(page)
         xs, ys = np.array(x), np.array(y)
         return cls(Boosted.fit(xs, (ys == CONTENT).astype(float)), Boosted.fit(xs, (ys == BOILER).astype(float)))
 

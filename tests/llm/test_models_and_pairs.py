@@ -205,9 +205,9 @@ def test_main_text_of_made_pages(extractor):
     for _ in range(150):
         html = html_extract.made_page(rng)
         page = Page(html)
-        want = {k for k, y in enumerate(html_extract.node_labels(html, page)) if y == html_extract.CONTENT}
+        want = {k for k, y in enumerate(html_extract.node_labels(page)) if y == html_extract.CONTENT}
         right += page.blocks(want) == extractor.extract([html])[0]
-    assert right >= 0.75 * 150
+    assert right >= 0.95 * 150
 
 
 def test_decoding_has_no_contradictions(extractor):
@@ -232,6 +232,38 @@ def test_main_text_odd_pages(spark, extractor):
     assert html_extract.main_text(pages.limit(0), model=extractor).count() == 0
 
 
+def test_reading_is_linear_and_keeps_what_follows_open_things():
+    import time
+
+    odd = ['<a x="', "<a '''", "<", "<div>", "</p>", "<button>x", "<a b='\"", "<li>a", "<p><b>", "<a", "<script", '<x =  "', "<svg><p>"]
+    for part in odd:
+        begin = time.process_time()
+        Page(part * (200_000 // len(part)))
+        assert time.process_time() - begin < 5
+    all_of = lambda html: (p := Page(html)).blocks(set(range(len(p.nodes))))
+    assert all_of("<p>one</p><button>x<p>two</p><svg><p>three") == "one\nx\ntwo\nthree"
+    assert all_of("<p>Let <math>x=1</math> be it</p><title>t</title>a<!-- b -->c<a title='it's'>d</a>") == "Let x=1 be it\nacd"
+    assert all_of('<p class="a>b">x</p><textarea>q</textarea><p>y') == "x\ny"
+    assert all_of("<style>p</style ><p>a</p><script>'</p>'") == "a"
+
+
+def test_features_cover_all_pieces_and_children():
+    few, many = (Page("<div><p>" + "Some words. <br>" * n + "</p></div>") for n in (60, 70))
+    a, b = html_extract.features(few)[2], html_extract.features(many)[2]
+    assert a[-3] > 0 and b[-3] > 0 and b[-2] > a[-2]
+    wide = Page("<div>" + "<p>a b</p>" * 250 + "<ul></ul>" * 250 + "</div>")
+    assert html_extract.features(wide)[2][-4] == 0.5
+
+
+def test_main_text_of_long_repeated_and_clashing_rows(spark, extractor):
+    long = "<html><body><nav><ul><li><a href='/a'>menu</a></li></ul></nav><article>" + "<p>A sentence of several words stands here, as others do.</p>" * 18_000 + "</article></body></html>"
+    rows_in = [(1, "u", long, "x", 1), (1, "u", long, "x", 1), (2, "u", "<article><p>One text. It is short.</p></article>", None, None)]
+    pages = spark.createDataFrame(rows_in, "page_id long, url string, html string, text string, n_chars int")
+    got = sorted((r["page_id"], r["text"]) for r in html_extract.main_text(pages, model=extractor).collect())
+    assert [g[0] for g in got] == [1, 1, 2] and got[0] == got[1]
+    assert got[0][1] == "\n".join(["A sentence of several words stands here, as others do."] * 18_000)
+
+
 def test_boosting_learns_an_interaction():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(2000, 4))
