@@ -44,6 +44,17 @@ def give_back() -> None:
         pass
 
 
+def bounded_batches(spark: SparkSession) -> None:
+    """Have Spark hand Arrow batches of ``PIECE_BYTES`` to Python: long texts would else stand 64 MB at a time on both sides.
+
+    A setting of the session that may change while it runs; smaller ones stay.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = int(str(spark.conf.get(name, "-1")).rstrip("b"))
+    if now <= 0 or now > PIECE_BYTES:
+        spark.conf.set(name, str(PIECE_BYTES))
+
+
 def pieces(batch: pa.RecordBatch, most_rows: int) -> Iterator[pa.RecordBatch]:
     """Slices of a batch in order, halved until they keep to the rows and bytes that may stand at a time."""
     if batch.num_rows > most_rows or (batch.num_rows > 1 and batch.nbytes > PIECE_BYTES):
@@ -69,6 +80,7 @@ def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *
         give_back()
 
     types = arrow_schema(schema)
+    bounded_batches(df.sparkSession)
     return df.select(*names).mapInArrow(run, schema)
 
 

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import cut
-from .common import arrow_schema, by_batch, give_back, pick
+from .common import arrow_schema, bounded_batches, by_batch, give_back, pick
 from .components import connected
 
 #: Stars tried in every bucket before its documents get the exact look.
@@ -183,6 +183,7 @@ def near_duplicates(
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept): links at a Jaccard similarity of ``percent`` or more."""
     docs = pick(docs, doc_id=id_col, text=text_col)
+    bounded_batches(docs.sparkSession)
     bands = bands_for(percent / 100, rows, banding_miss)
     n_values = bands * rows
     base = cut(set_table(docs, width, n_values), "sigs")

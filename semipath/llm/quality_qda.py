@@ -64,12 +64,22 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return by_batch(pick(docs, doc_id=id_col, text=text_col), "doc_id long, x array<double>", work, "doc_id", "text")
 
 
+def inverted(factor: np.ndarray) -> np.ndarray:
+    """The inverse of a lower triangular matrix, row by row."""
+    out = np.zeros_like(factor)
+    for k, row in enumerate(factor):
+        out[k] = -row[:k] @ out[:k]
+        out[k, k] += 1.0
+        out[k] /= row[k]
+    return out
+
+
 @dataclass
 class Discriminant:
-    """Means, Cholesky factors and log-determinants of both classes."""
+    """Means, inverted Cholesky factors (found once by forward substitution) and log-determinants of both classes."""
 
     mean: np.ndarray
-    factor: np.ndarray
+    whiten: np.ndarray
     log_det: np.ndarray
     log_prior: np.ndarray
     scale: np.ndarray
@@ -86,14 +96,14 @@ class Discriminant:
         shrunk = (1 - to_pooled) * scatter + to_pooled * pooled
         shrunk = (1 - to_sphere) * shrunk + to_sphere * np.trace(pooled) / p * np.eye(p)
         factor = np.linalg.cholesky(shrunk)
-        return cls(mean / scale, factor, 2 * np.log(np.diagonal(factor, axis1=1, axis2=2)).sum(axis=1), np.log(n / n.sum()), scale)
+        return cls(mean / scale, np.stack([inverted(f) for f in factor]), 2 * np.log(np.diagonal(factor, axis1=1, axis2=2)).sum(axis=1), np.log(n / n.sum()), scale)
 
     def scores(self, x: np.ndarray) -> np.ndarray:
         """Posterior of class 1."""
         log = []
         for c in (0, 1):
-            z = np.linalg.solve(self.factor[c], (x / self.scale - self.mean[c]).T)
-            log.append(self.log_prior[c] - 0.5 * (self.log_det[c] + (z * z).sum(axis=0)))
+            z = (x / self.scale - self.mean[c]) @ self.whiten[c].T
+            log.append(self.log_prior[c] - 0.5 * (self.log_det[c] + (z * z).sum(axis=1)))
         return 1 / (1 + np.exp(np.clip(log[0] - log[1], -500, 500)))
 
 

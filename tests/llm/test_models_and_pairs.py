@@ -269,3 +269,17 @@ def test_boosting_learns_an_interaction():
     x = rng.normal(size=(2000, 4))
     y = ((x[:, 0] > 0) ^ (x[:, 1] > 0.3)).astype(float)
     assert ((Boosted.fit(x, y).probability(x) > 0.5) == y).mean() > 0.97
+
+
+def test_cached_factors_give_the_log_densities():
+    rng = np.random.default_rng(4)
+    data = [rng.normal(size=(300, 5)) @ rng.normal(size=(5, 5)) + c for c in (0, 1)]
+    n = np.array([300.0, 300.0])
+    model = quality_qda.Discriminant.fit(n, np.stack([d.sum(axis=0) for d in data]), np.stack([d.T @ d for d in data]), 0.1, 0.05)
+    x = rng.normal(size=(20, 5))
+    log = []
+    for c in (0, 1):
+        precision = model.whiten[c].T @ model.whiten[c]
+        z = x / model.scale - model.mean[c]
+        log.append(0.5 * np.linalg.slogdet(precision)[1] - 0.5 * np.einsum("ij,jk,ik->i", z, precision, z))
+    assert np.allclose(model.scores(x), 1 / (1 + np.exp(log[0] - log[1])))
