@@ -50,8 +50,7 @@ def bounded_batches(spark: SparkSession) -> None:
     A setting of the session that may change while it runs; smaller ones stay.
     """
     name = "spark.sql.execution.arrow.maxBytesPerBatch"
-    now = int(str(spark.conf.get(name, "-1")).rstrip("b"))
-    if now <= 0 or now > PIECE_BYTES:
+    if spark._jsparkSession.sessionState().conf().arrowMaxBytesPerBatch() > PIECE_BYTES:
         spark.conf.set(name, str(PIECE_BYTES))
 
 
