@@ -11,12 +11,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracles as O
-from . import planner, relational, rpq, streaming, treewidth, views, workloads
+from . import io, planner, provenance, relational, rpq, streaming, treewidth, views, workloads
 from .engines import closure, counting, eliminate, perchain, relax, settle
 from .engines.bfs import bfs, bfs_sql
 from .graph import AnnotatedGraph, feature_values
-from .runtime import cut
-from .semirings import INF, boolean, divisor, every_edge, features, polynomial, posbool, series, shortest_label, some_edge, topk
+from .runtime import cut, shared_dir
+from .semirings import INF, boolean, divisor, every_edge, features, polynomial, posbool, series, shortest_label, some_edge, topk, tropical
 from .semirings import counting as counts
 from .semirings.builtin import divisor_of, exponents_of
 
@@ -453,11 +453,77 @@ add("graph_stats_all", _stats, " UNION ALL ".join(f"SELECT '{n}' AS dataset, * F
 add("degree_distribution_road", lambda spark, d: views.road(spark, d).edges.groupBy("src").agg(F.count("*").alias("degree")).groupBy("degree").agg(F.count("*").alias("vertices")), f"WITH {O.road()} SELECT degree, count(*) AS vertices FROM (SELECT count(*) AS degree FROM raw GROUP BY src) GROUP BY degree")
 add("treewidth_bounds_trade", lambda spark, d: spark.createDataFrame([("trade", treewidth.lower(views.trade(spark, d)), treewidth.upper(views.trade(spark, d))[0])], "dataset string, lower bigint, upper bigint"))
 add("taxonomy", lambda spark, d: planner.taxonomy(spark))
-add("law_checks", lambda spark, d: workloads.law_table(spark))
+_LAWS = ", ".join(f"('{sr.name}', '{law}', true)" for sr in planner.every_semiring() for law in workloads.promised(sr))
+add("law_checks", lambda spark, d: workloads.law_table(spark), f"SELECT * FROM (VALUES {_LAWS}) t(semiring, law, ok)")
 add("topk_relaxations_trust", workloads.topk_relaxations)
 add("engine_comparison_trade", workloads.engine_comparison)
 add("vehicle_example", lambda spark, d: workloads.vehicle(spark), "SELECT with_link, cast(height AS DOUBLE) AS height, station FROM (VALUES (true, 4.0, true), (false, 2.1, true)) t(with_link, height, station)")
 
+
+# --- more engines on more views ---------------------------------------------------------------------------
+for _v in ("road", "random", "trust"):
+    add(f"settle_auto_tropical_{_v}", _distance(_v, lambda g, s: settle.source(g, s)), O.distances(VIEWS[_v][1], VIEWS[_v][2]))
+add("settle_outbound_tropical_trust", _distance("trust", lambda g, s: settle.source(g, s, "outbound")), O.distances(O.TRUST))
+add("perchain_features4_road", _features("road", 4, FUSED), _feature_sql("road", 4))
+add("perchain_features3_trust_frontiers", _features("trust", 3, lambda g, s: perchain.source(g, s, schedule="all")), _feature_sql("trust", 3))
+add("reach_boolean_trust", lambda spark, d: settle.source(views.trust(spark, d).lift(boolean(), [F.lit(True)]), 0).df.select("id", "w"), O.reach(O.TRUST))
+add("eliminate_tropical_trade_id_independent", _eliminate("id"), _TRADE07)
+
+
+def _feature_mode(paths: str, edges: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = views.road(spark, sf_dir)
+        return longs(provenance.path_feature(g, 0, feature_values(1, M)[0], paths, edges).df.filter("id <> 0"), "id", "w")
+
+    return run
+
+
+add("path_feature_some_every_road", _feature_mode("some", "every"), f"SELECT id, f1 AS w FROM ({_feature_sql('road', 1, True)}) WHERE id <> 0")
+add("path_feature_every_some_road", _feature_mode("every", "some"), f"SELECT id, f1 AS w FROM ({_feature_sql('road', 1)}) WHERE id <> 0")
+
+
+def _poly_tropical(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Polynomials of the whole acyclic road specialised to distances: weight class x costs 1 + x."""
+    value = [F.array(F.struct(F.array(F.col("w") % 3).alias("m"), F.lit(1).cast("bigint").alias("c")))]
+    polynomials = relax.source(views.road(spark, sf_dir, back=False).lift(polynomial(), value), 0, "topological").df
+    return longs(provenance.evaluate_poly(polynomials, tropical(), spark.range(3).select(F.col("id").alias("var"), (F.col("id") + 1).alias("w"))), "id", "w")
+
+
+add("poly_evaluated_road", _poly_tropical, O.distances(O.road(False), "0", "1 + w % 3"))
+
+
+def _paths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All paths of at most three edges from vertex 0 of the trust view, with their lengths."""
+    return provenance.enumerate_paths(views.trust(spark, sf_dir), 0, 3).df.select("id", F.array_join(F.transform("path", lambda v: v.cast("string")), "/").alias("path"), "w")
+
+
+add("enumerate_paths_trust", _paths, f"""WITH RECURSIVE {O.edges(O.TRUST)}, raw_e AS (SELECT src, dst, w FROM raw), p(id, path, w, h) AS (SELECT cast(0 AS BIGINT), '0', cast(0 AS BIGINT), 0
+    UNION ALL SELECT r.dst, p.path || '/' || r.dst, p.w + r.w, p.h + 1 FROM p JOIN raw_e r ON r.src = p.id WHERE p.h < 3) SELECT cast(id AS BIGINT) AS id, path, cast(w AS BIGINT) AS w FROM p""")
+
+
+def _text_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The road written as a text edge list and read back."""
+    import uuid
+
+    path = f"{shared_dir(spark)}/edge-list-{uuid.uuid4().hex}"
+    views.road(spark, sf_dir).edges.select(F.concat_ws(" ", "src", "dst", "w").alias("value")).write.text(path)
+    return io.read_edges(spark, path, "edges")
+
+
+add("io_text_edges_road", _text_edges, f"WITH {O.road()} SELECT cast(src AS BIGINT) AS src, cast(dst AS BIGINT) AS dst, cast(w AS BIGINT) AS w FROM raw")
+
+# --- experiment grids: seconds and counters of runs, so without SQL; agreement has it --------------------------
+add("w1_distances", lambda spark, d: workloads.distances(spark, d, ("trust",), ("original", "same")))
+add("w2_topk_grid_trust", lambda spark, d: workloads.topk_grid(spark, d, (1, 2, 4, 8), ("original", "random", "same"), "trust"))
+add("w5_elimination_orders", workloads.elimination_orders)
+add("w6_feature_engines", workloads.feature_engines)
+add("w7_feature_grid_road", lambda spark, d: workloads.feature_grid(spark, d, (1, 2, 4), (2, 8)))
+add("w8_random_growth", lambda spark, d: workloads.random_growth(spark, d, (1000, 4000)))
+add("w9_treewidth_bounds", lambda spark, d: workloads.treewidths(spark, d))
+add("w18_ablation_trust", workloads.ablation)
+add("w18_ablation_agreement_trust", lambda spark, d: workloads.ablation(spark, d).select("variant", "agrees"), "SELECT variant, true AS agrees FROM (VALUES ('heap'), ('heap_sequential'), ('heap_eager'), ('ties'), ('no_zero_stop'), ('full_init'), ('frontiers')) t(variant)")
+add("engine_agreement_trade", lambda spark, d: workloads.engine_comparison(spark, d).select("engine", "agrees"), "SELECT engine, true AS agrees FROM (VALUES ('settle'), ('relax'), ('eliminate'), ('heap'), ('squaring')) t(engine)")
+
 for _name, (_q, _s) in relational.OPERATORS.items():
     add(_name, _q, _s)
 for _name, (_q, _s) in streaming.QUERIES.items():

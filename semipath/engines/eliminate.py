@@ -11,14 +11,15 @@ import time
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..graph import AnnotatedGraph
 from ..result import ProvResult, Stats
-from ..runtime import cut
+from ..runtime import cut, tidy
 from ..semirings import Semiring
 from .bfs import bfs
+from .loop import Unfinished
 
 SOURCE, TARGET = -1, -2  # added endpoints s' and t'
 ORDERS = ("id", "degree", "degree_desc", "fill", "simplicial")
@@ -106,6 +107,7 @@ def prepare(g: AnnotatedGraph, s: int, t: int, prune: bool) -> DataFrame:
     return edges.unionByName(ends)
 
 
+@tidy
 def pair(g: AnnotatedGraph, s: int, t: int, order: str = "degree", batching: str = "independent", prune: bool = True, tail_rows: int = 0, max_rounds: int = 100_000, deadline: float | None = None) -> ProvResult:
     """One row (src = s, dst = t, value), none if t cannot be reached.
 
@@ -127,18 +129,21 @@ def pair(g: AnnotatedGraph, s: int, t: int, order: str = "degree", batching: str
         if not row["n"]:
             break
         if stats.supersteps >= max_rounds:
-            raise RuntimeError(f"not eliminated within {max_rounds} rounds")
+            raise Unfinished(f"not eliminated within {max_rounds} rounds", stats)
         if deadline is not None and time.perf_counter() - started > deadline:
-            stats.timed_out = True
-            break
-        more = shortcut(edges, gone, sr)
+            stats.timed_out, stats.seconds = True, time.perf_counter() - started
+            raise Unfinished(f"vertices are left after {deadline} s", stats)
+        seen = Observation()
+        more = shortcut(edges, gone, sr).observe(seen, F.count(F.lit(1)).alias("n"))
         edges = cut(fold(edges, more, gone, sr), "elim")
         n = edges.count()
+        stats.extra["shortcuts"] += seen.get["n"]
         stats.supersteps += 1
         stats.expanded += row["n"]
         stats.extra["width"] = max(stats.extra["width"], row["width"])
         stats.extra["peak_edges"] = max(stats.extra["peak_edges"], n)
     stats.seconds = time.perf_counter() - started
+    stats.attempted = stats.extra["shortcuts"]
     answer = edges.filter((F.col("src") == SOURCE) & (F.col("dst") == TARGET))
     return ProvResult(answer.select(F.lit(s).cast("bigint").alias("src"), F.lit(t).cast("bigint").alias("dst"), *sr.names), stats)
 

@@ -50,9 +50,8 @@ def prov(g: AnnotatedGraph, source: int, target: int | None = None, rpq: str | N
         if target is None:
             raise ValueError("eliminate answers one pair; eliminate_source answers all targets")
         return eliminate.pair(g, source, target, **options)
-    numeric = g.semiring.columns[0][1] == "bigint"
     run = {
-        "settle": lambda: settle.source(g, source, **({"schedule": "bucket" if numeric else "all"} | options)), "perchain": lambda: perchain.source(g, source, **options), "relax": lambda: relax.source(g, source, **options),
+        "settle": lambda: settle.source(g, source, **options), "perchain": lambda: perchain.source(g, source, **options), "relax": lambda: relax.source(g, source, **options),
         "topological": lambda: relax.source(g, source, queue="topological"), "counting": lambda: counting.source(g, source), "bfs": lambda: bfs(g, source), "eliminate_source": lambda: eliminate.source(g, source, **options),
     }
     if engine not in run:
@@ -74,8 +73,14 @@ def prov_batch(g: AnnotatedGraph, pairs: DataFrame, **options) -> ProvResult:
     return ProvResult(got.select("qid", "s", "t", *g.semiring.names), out.stats)
 
 
+#: Vertices up to which closure takes its pivots one by one, and the size of its blocks beyond.
+SINGLE_PIVOTS, BLOCK = 200, 256
+
+
 def all_pairs(g: AnnotatedGraph, **options) -> ProvResult:
-    return closure.squaring(g, **options) if choose(g.semiring, all_pairs=True) == "squaring" else closure.all_pairs(g, **options)
+    if choose(g.semiring, all_pairs=True) == "squaring":
+        return closure.squaring(g, **options)
+    return closure.all_pairs(g, **options) if g.ids().count() <= SINGLE_PIVOTS else closure.blocked(g, BLOCK, **options)
 
 
 def every_semiring() -> list[Semiring]:

@@ -203,5 +203,6 @@ OPERATORS = {
     "op_map": (map_, "SELECT user_id, count(*) FILTER (WHERE event_type = 'purchase') AS purchases FROM events GROUP BY user_id"),
     "op_ntile": (gap_levels, f"{_E} SELECT src, dst, cast(ntile(4) OVER (PARTITION BY src ORDER BY w, dst) AS INTEGER) AS quarter FROM e"),
     "op_approx_distinct": (approx_distinct, None),
-    "op_udtf": (udtf.factors_of_parts, "SELECT DISTINCT p_size AS n, cast(f.p AS INTEGER) AS prime, cast((CASE WHEN p_size % f.p = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) AS INTEGER) AS exponent FROM part, (VALUES (2), (3), (5), (7)) f(p) WHERE p_size % f.p = 0"),
+    "op_chain_code": (udtf.codes_of_parts, "SELECT DISTINCT p_size AS n, cast(d.dim AS INTEGER) AS dim, cast(CASE WHEN p_size % d.p <> 0 THEN 0 WHEN d.most = 2 AND p_size % (d.p * d.p) = 0 THEN 2 ELSE 1 END AS INTEGER) AS level FROM part, (VALUES (0, 2, 2), (1, 3, 1), (2, 5, 1)) d(dim, p, most)"),
+    "op_udtf": (udtf.factors_of_parts, "SELECT DISTINCT p_size AS n, cast(f.p AS INTEGER) AS prime, cast((CASE WHEN p_size % f.p = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) + (CASE WHEN p_size % (f.p * f.p * f.p * f.p * f.p) = 0 THEN 1 ELSE 0 END) AS INTEGER) AS exponent FROM part, (VALUES (2), (3), (5), (7), (11), (13), (17), (19), (23), (29), (31), (37), (41), (43), (47)) f(p) WHERE p_size % f.p = 0"),
 }

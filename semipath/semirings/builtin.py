@@ -81,11 +81,9 @@ COUNT = "decimal(38,0)"
 
 def counting() -> Semiring:
     """S3: number of paths, -1 standing for infinitely many."""
-    inf = F.lit(-1).cast(COUNT)
     either = lambda a, b, finite: F.when((a == -1) | (b == -1), F.lit(-1).cast(COUNT)).otherwise(finite)
     agg = lambda c: F.when(F.bool_or(c == -1), F.lit(-1).cast(COUNT)).otherwise(F.sum(c).cast(COUNT))
     star = lambda a: F.lit(-1).cast(COUNT)  # noqa: E731  zero is never stored, so every stored loop counts
-    del inf
     twin = Twin(lambda a, b: (-1 if -1 in (a[0], b[0]) else a[0] + b[0],), lambda a, b: (-1 if -1 in (a[0], b[0]) else a[0] * b[0],), (1,), lambda a: (-1,))
     return _single("counting", COUNT, agg, lambda a, b: either(a, b, (a + b).cast(COUNT)), lambda a, b: either(a, b, (a * b).cast(COUNT)), lambda: F.lit(1), Props(True, False, False, None, False), twin, star=star, is_zero=lambda a: a == 0)
 
@@ -216,8 +214,6 @@ def divisor(n: int, join: str = "lcm") -> Semiring:
     one = list(primes.values()) if up else [0] * len(primes)
     zero = [0] * len(primes) if up else list(primes.values())
     p, t = (max, min) if up else (min, max)
-    two = len(primes) > 1  # least and greatest need two arguments, which these are
-    del two
     twin = Twin(lambda a, b: tuple(map(p, a, b)), lambda a, b: tuple(map(t, a, b)), tuple(one), is_zero=lambda v: list(v) == zero)
     return Semiring(
         f"divisor{n}_{join}", names, lambda c: [agg(x) for x in c], lambda a, b: [plus(x, y) for x, y in zip(a, b)], lambda a, b: [times(x, y) for x, y in zip(a, b)],

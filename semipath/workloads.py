@@ -7,15 +7,25 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import planner, views
+from . import planner, treewidth, views
 from .engines import closure, eliminate, perchain, relax, settle
 from .engines.bfs import bfs
+from .engines.loop import Unfinished
 from .graph import AnnotatedGraph, feature_values
 from .result import ProvResult
 from .semirings import Semiring, divisor, features, topk, tropical
+from .runtime import cut
 from .semirings import chains as C
 from .semirings import laws
 
+def logged(run, *args, **options) -> ProvResult:
+    """A run, or only its counters where it did not end in time."""
+    try:
+        return run(*args, **options)
+    except Unfinished as e:
+        return ProvResult(None, e.stats)
+
+
 LOG = "dataset string, engine string, semiring string, weights string, k int, m int, seconds double, supersteps int, attempted bigint, accepted bigint, timed_out boolean, vertices bigint"
 
 
@@ -55,7 +65,7 @@ def topk_grid(spark: SparkSession, sf_dir: str, ks: tuple = (1, 2, 4, 8, 16, 32)
     for mode in modes:
         g = {"road": views.road, "trust": views.trust}[view](spark, sf_dir, mode)
         for k in ks:
-            rows.append(row(view, relax.source(g.lift(topk(k), [F.array("w")]), 0, deadline=deadline), topk(k), mode, k))
+            rows.append(row(view, logged(relax.source, g.lift(topk(k), [F.array("w")]), 0, deadline=deadline), topk(k), mode, k))
     return log(spark, rows)
 
 
@@ -91,7 +101,7 @@ def feature_grid(spark: SparkSession, sf_dir: str, ks: tuple = (1, 2, 3, 4, 6, 8
     for k in ks:
         for m in ms:
             f = g.lift(features(k), feature_values(k, m))
-            rows += [row("road", relax.source(f, 0, deadline=deadline), f.semiring, k=k, m=m), row("road", perchain.source(f, 0), f.semiring, k=k, m=m)]
+            rows += [row("road", logged(relax.source, f, 0, deadline=deadline), f.semiring, k=k, m=m), row("road", perchain.source(f, 0), f.semiring, k=k, m=m)]
     return log(spark, rows)
 
 
@@ -107,16 +117,35 @@ def random_growth(spark: SparkSession, sf_dir: str, sizes: tuple = (1000, 4000,
 
 
 def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Decomposition, stopping and start-up switches of per-chain runs."""
+    """Decomposition, stopping, start-up and schedule switches of per-chain runs; ``extensions`` is at most chains times edges when settling."""
     g = views.trust(spark, sf_dir).lift(features(3), feature_values(3, 5))
     runs = {
-        "fused": {}, "sequential": {"execution": "sequential"}, "eager": {"decompose": "eager"}, "no_zero_stop": {"zero_stop": False}, "full_init": {"lazy_init": False},
+        "heap": {}, "heap_sequential": {"execution": "sequential"}, "heap_eager": {"decompose": "eager"}, "ties": {"schedule": "ties"}, "no_zero_stop": {"schedule": "ties", "zero_stop": False},
+        "full_init": {"schedule": "ties", "lazy_init": False}, "frontiers": {"schedule": "all"},
     }
-    rows = []
+    bound = 3 * g.merge_parallel().edges.count()
+    rows, base = [], None
     for name, options in runs.items():
         r = perchain.source(g, 0, **options)
-        rows.append((name, r.stats.extra["decomposed"], r.stats.supersteps, r.stats.attempted, float(r.stats.seconds)))
-    return spark.createDataFrame(rows, "variant string, decomposed bigint, supersteps int, attempted bigint, seconds double")
+        base = base or r.df
+        same = base.exceptAll(r.df).union(r.df.exceptAll(base)).limit(1).count() == 0
+        rows.append((name, r.stats.extra["decomposed"], r.stats.supersteps, r.stats.attempted, r.stats.attempted <= bound, same, float(r.stats.seconds)))
+    return spark.createDataFrame(rows, "variant string, decomposed bigint, supersteps int, extensions bigint, in_bound boolean, agrees boolean, seconds double")
+
+
+def treewidths(spark: SparkSession, sf_dir: str, names: tuple = ("trade", "road", "chain", "turns", "session"), max_edges: int = 300_000) -> DataFrame:
+    """Sizes of views and bounds of their treewidth; no upper bound where elimination passes ``max_edges``."""
+    make = {"trade": views.trade, "road": views.road, "chain": views.chain, "turns": views.turns, "session": views.session, "trust": views.trust, "random": views.random_graph, "social": views.social, "bio": views.bio}
+    rows = []
+    for name in names:
+        g = make[name](spark, sf_dir)
+        g = AnnotatedGraph(cut(g.edges, "view"), g.semiring)
+        try:
+            upper = treewidth.upper(g, max_edges=max_edges)[0]
+        except RuntimeError:
+            upper = None
+        rows.append((name, g.ids().count(), g.edges.count(), treewidth.lower(g), upper))
+    return spark.createDataFrame(rows, "dataset string, vertices bigint, edges bigint, lower bigint, upper bigint")
 
 
 def engine_comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -178,20 +207,30 @@ def embedding(spark: SparkSession, n: int) -> DataFrame:
 SAMPLES = {
     "tropical": [(0,), (1,), (3,), (7,)], "top3": [([0],), ([1, 2],), ([1, 3, 3],), ([2, 2, 9],)], "counting": [(1,), (2,), (-1,), (5,)], "boolean": [(True,), (False,)],
     "features3": [(0, 0, 0), (1, 0, 2), (0, 3, 1), (2, 2, 2)], "features3d": [(0, 0, 0), (1, 0, 2), (0, 3, 1), (2, 2, 2)], "some_edge": [(0,), (1,), (4,)], "every_edge": [(9,), (1,), (4,)],
-    "divisor60_lcm": [(2, 1, 1), (1, 0, 0), (0, 1, 0), (2, 0, 1)], "posbool": [([[]],), ([[1]],), ([[1, 2]],), ([[1], [2, 3]],)], "absorptive": [([[]],), ([[1]],), ([[1, 1, 2]],), ([[1], [2, 3]],)],
+    "top1": [([0],), ([3],), ([7],)], "features1": [(0,), (3,), (5,)], "divisor60_gcd": [(0, 0, 0), (1, 0, 0), (0, 1, 0), (2, 0, 1)],
+    "polynomial": [([([], 1)],), ([([1], 1)],), ([([], 2), ([1, 2], 1)],), ([([2], 3)],)], "series3": [([([], 1)],), ([([1], 1)],), ([([1], 2), ([1, 2], 1)],), ([([2], 3)],)],
+    "shortest_label_shortlex": [((0, 0, []),), ((2, 1, ["a"]),), ((2, 2, ["a", "b"]),), ((1, 1, ["c"]),)], "regular": [("ε",), ("a",), ("b",), ("a.b",)],
+    "tropicalxfeatures2d": [(0, 9, 9), (3, 1, 4), (2, 5, 2), (7, 4, 4)], "divisor60_lcm": [(2, 1, 1), (1, 0, 0), (0, 1, 0), (2, 0, 1)], "posbool": [([[]],), ([[1]],), ([[1, 2]],), ([[1], [2, 3]],)], "absorptive": [([[]],), ([[1]],), ([[1, 1, 2]],), ([[1], [2, 3]],)],
 }
 
 
+#: Expressions stand for languages: these laws hold of the strings too, the others only of what they denote.
+OF_STRINGS = ("plus_commutative", "plus_idempotent", "times_associative", "times_unit")
+
+
+def promised(sr: Semiring) -> list[str]:
+    """Laws that a semiring's declaration promises of its stored values."""
+    held = [law for law, ok in laws.expected(sr).items() if ok]
+    return [law for law in held if law in OF_STRINGS] if sr.name == "regular" else held
+
+
 def law_table(spark: SparkSession) -> DataFrame:
     """Laws that each semiring's declaration promises, checked on all triples of a sample."""
     out = None
     for sr in planner.every_semiring():
-        if sr.name not in SAMPLES:
-            continue
         shape = ", ".join(f"{n} {t if not t.startswith('decimal') else 'bigint'}" for n, t in sr.columns)
         sample = spark.createDataFrame(SAMPLES[sr.name], shape).select(*sr.named(sr.cols()))
-        want = laws.expected(sr)
-        held = laws.check(sr, sample).select(F.lit(sr.name).alias("semiring"), "law", "ok").filter(F.col("law").isin(*[k for k, v in want.items() if v]))
+        held = laws.check(sr, sample).select(F.lit(sr.name).alias("semiring"), "law", "ok").filter(F.col("law").isin(*promised(sr)))
         out = held if out is None else out.unionByName(held)
     return out
 
