@@ -11,7 +11,7 @@ import time
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Observation
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import AnnotatedGraph
@@ -87,10 +87,14 @@ def shortcut(edges: DataFrame, gone: DataFrame, sr: Semiring) -> DataFrame:
     return met.select(F.col("p").alias("src"), F.col("q").alias("dst"), *sr.named(through))
 
 
-def fold(edges: DataFrame, more: DataFrame, gone: DataFrame, sr: Semiring) -> DataFrame:
+def fold(edges: DataFrame, more: DataFrame, gone: DataFrame, sr: Semiring, made: bool = False) -> DataFrame:
+    """The edges that stay, ⊕ those that come; with ``made`` also how many came for each."""
     at = gone.select("id")
     rest = edges.join(at.withColumnRenamed("id", "src"), "src", "left_anti").join(at.withColumnRenamed("id", "dst"), "dst", "left_anti")
-    summed = rest.unionByName(more).groupBy("src", "dst").agg(*sr.named(sr.plus_agg(sr.cols())))
+    both, came = rest.unionByName(more), []
+    if made:
+        both, came = rest.withColumn("made", F.lit(0)).unionByName(more.withColumn("made", F.lit(1))), [F.sum("made").alias("made")]
+    summed = both.groupBy("src", "dst").agg(*sr.named(sr.plus_agg(sr.cols())), *came)
     return summed if sr.is_zero is None else summed.filter(~sr.is_zero(sr.cols()))
 
 
@@ -133,11 +137,10 @@ def pair(g: AnnotatedGraph, s: int, t: int, order: str = "degree", batching: str
         if deadline is not None and time.perf_counter() - started > deadline:
             stats.timed_out, stats.seconds = True, time.perf_counter() - started
             raise Unfinished(f"vertices are left after {deadline} s", stats)
-        seen = Observation()
-        more = shortcut(edges, gone, sr).observe(seen, F.count(F.lit(1)).alias("n"))
-        edges = cut(fold(edges, more, gone, sr), "elim")
-        n = edges.count()
-        stats.extra["shortcuts"] += seen.get["n"]
+        edges = cut(fold(edges, shortcut(edges, gone, sr), gone, sr, made=True), "elim")
+        n, made = edges.agg(F.count(F.lit(1)), F.sum("made")).first()
+        edges = edges.drop("made")
+        stats.extra["shortcuts"] += made or 0
         stats.supersteps += 1
         stats.expanded += row["n"]
         stats.extra["width"] = max(stats.extra["width"], row["width"])
