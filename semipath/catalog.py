@@ -512,6 +512,21 @@ def _text_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("io_text_edges_road", _text_edges, f"WITH {O.road()} SELECT cast(src AS BIGINT) AS src, cast(dst AS BIGINT) AS dst, cast(w AS BIGINT) AS w FROM raw")
 
+def _every_route(label: str, sql_test: str) -> tuple[Query, str]:
+    """Whether every route from the start of a document's source meets a label, over all documents."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = AnnotatedGraph(views.source_chains(spark, sf_dir), boolean())
+        met = provenance.path_feature(g, -1, F.when(F.expr(sql_test), 2).otherwise(1).cast("bigint"), "every", "some", threshold=2)
+        return met.df.filter("id >= 0").select("id", F.col("holds").alias(f"meets_{label}"))
+
+    return run, f"SELECT d.doc_id AS id, coalesce(bool_or({sql_test}) OVER (PARTITION BY lang, source ORDER BY d.doc_id), false) AS meets_{label} FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id"
+
+
+add("every_route_toxic_docs", *_every_route("toxic", "toxic = 1"))
+add("every_route_poor_docs", *_every_route("poor", "quality = 0"))
+add("w1_overheads", workloads.overheads)
+
 # --- experiment grids: seconds and counters of runs, so without SQL; agreement has it --------------------------
 add("w1_distances", lambda spark, d: workloads.distances(spark, d, ("trust",), ("original", "same")))
 add("w2_topk_grid_trust", lambda spark, d: workloads.topk_grid(spark, d, (1, 2, 4, 8), ("original", "random", "same"), "trust"))

@@ -92,6 +92,26 @@ def static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return replay(s).select("event_id")
 
 
+def late_events(spark: SparkSession, sf_dir: str, day: str = "2024-01-15", delay: str = "1 hour") -> DataFrame:
+    """One row: events kept and events dropped as late, when those before ``day`` arrive after all others.
+
+    The query ends and starts again from its log between the two arrivals, so the watermark of the first stands for the second.
+    """
+    events, base = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts"), f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+
+    def arrive(part: DataFrame) -> int:
+        part.write.mode("append").parquet(f"{base}/in")
+        stream = spark.readStream.schema(events.schema).parquet(f"{base}/in").withColumn("ts", F.col("ts").cast("timestamp"))
+        once = stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+        query = once.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/log").outputMode("append").trigger(availableNow=True).start()
+        query.awaitTermination()
+        return sum(op.numRowsDroppedByWatermark for step in query.recentProgress for op in step.stateOperators)
+
+    early = F.col("ts") < F.lit(day)
+    dropped = arrive(events.filter(~early)) + arrive(events.filter(early))
+    return spark.read.parquet(f"{base}/out").agg(F.count("*").alias("kept")).withColumn("dropped", F.lit(dropped).cast("bigint"))
+
+
 class IncrementalPaths:
     """Single-source values kept up to date as batches of edges arrive (idempotent, 0-closed semirings)."""
 
@@ -140,5 +160,6 @@ QUERIES: dict[str, tuple[Callable, str | None]] = {
     "stream_dedup": (dedup, "SELECT event_id FROM events"),
     "stream_stateful_edges": (stateful_edges, f"WITH {O.SESSION} SELECT src, dst FROM raw"),
     "stream_static_join": (static_join, "SELECT event_id FROM events WHERE event_type IN ('view', 'click', 'purchase')"),
+    "stream_late_events": (late_events, "WITH m AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events WHERE ts >= TIMESTAMP '2024-01-15'), e AS (SELECT ts < TIMESTAMP '2024-01-15' AND ts <= mark AS late FROM events, m) SELECT count(*) FILTER (WHERE NOT late) AS kept, count(*) FILTER (WHERE late) AS dropped FROM e"),
     "stream_incremental_distance": (incremental_distance, O.distances(O.TRADE)),
 }

@@ -164,6 +164,14 @@ def source_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.join(labels, "dst", "left").select("src", "dst", F.coalesce("quality", F.lit(-1)).cast("bigint").alias("quality"), F.coalesce("toxic", F.lit(-1)).cast("bigint").alias("toxic"))
 
 
+def source_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As ``source_docs``, with an edge from the vertex -1 to the first document of every (lang, source)."""
+    first = read(spark, sf_dir, "documents").groupBy("lang", "source").agg(F.min("doc_id").alias("dst"))
+    labels = read(spark, sf_dir, "labels").select(F.col("doc_id").alias("dst"), "quality", "toxic")
+    value = lambda c: F.coalesce(c, F.lit(-1)).cast("bigint").alias(c)
+    return source_docs(spark, sf_dir).unionByName(first.join(labels, "dst", "left").select(F.lit(-1).cast("bigint").alias("src"), "dst", value("quality"), value("toxic")))
+
+
 def hosts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(host, token): host of a page and first path token of each link on it."""
     p = read(spark, sf_dir, "pages").select(F.regexp_extract("url", r"://([^/]+)", 1).alias("host"), F.explode(F.regexp_extract_all("html", F.lit('href="/([^"/]*)'), F.lit(1))).alias("token"))

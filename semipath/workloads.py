@@ -224,6 +224,26 @@ def promised(sr: Semiring) -> list[str]:
     return [law for law in held if law in OF_STRINGS] if sr.name == "regular" else held
 
 
+def overheads(spark: SparkSession, sf_dir: str, modes: tuple = ("original", "random", "same"), text: str = "has_nation.has_customer.placed") -> DataFrame:
+    """(measure, dataset, weights, value): run times of settling over traversal, of each weight mode over the original
+    one, of a path expression over the plain run on the same labelled graph, and the states of its automaton."""
+    rows, first = [], None
+    for mode in modes:
+        g = cut_edges(views.trust(spark, sf_dir, mode))
+        plain, found = bfs(g, 0).stats.seconds, settle.source(g, 0).stats.seconds
+        first = first or found
+        rows += [("settle_over_traversal", "trust", mode, found / plain), ("weights_over_original", "trust", mode, found / first)]
+    g = cut_edges(views.schema_graph(spark, sf_dir))
+    plain, limited = planner.prov(g, 0), planner.prov(g, 0, rpq=text)
+    rows += [("expression_over_plain", "schema", "original", limited.stats.seconds / plain.stats.seconds), ("automaton_states", "schema", "original", float(limited.stats.extra["states"]))]
+    rows += [("reached_plain", "schema", "original", float(plain.df.count())), ("reached_expression", "schema", "original", float(limited.df.count()))]
+    return spark.createDataFrame(rows, "measure string, dataset string, weights string, value double")
+
+
+def cut_edges(g: AnnotatedGraph) -> AnnotatedGraph:
+    return AnnotatedGraph(cut(g.edges, "edges"), g.semiring, g.vertices)
+
+
 def law_table(spark: SparkSession) -> DataFrame:
     """Laws that each semiring's declaration promises, checked on all triples of a sample."""
     out = None

@@ -135,3 +135,26 @@ def test_graph_files(spark, tmp_path):
     assert io.read_stream(spark, str(tmp_path / "g")).isStreaming
     got.select(F.col("src").alias("from"), F.col("dst").alias("to")).write.option("header", True).csv(str(tmp_path / "csv"))
     assert io.read_edges(spark, str(tmp_path / "csv"), "csv", "from", "to", None, header=True).count() == 2
+
+
+def test_late_events_are_dropped_and_counted(spark, sf):
+    import datetime
+
+    from semipath import streaming
+
+    times = [r["ts"] for r in spark.read.parquet(f"{sf}/events.parquet").select("ts").collect()]
+    split = datetime.datetime(2024, 1, 20)
+    mark = max(t for t in times if t >= split) - datetime.timedelta(hours=1)
+    late = sum(t < split and t <= mark for t in times)
+    assert 0 < late < len(times)
+    assert streaming.late_events(spark, sf, day="2024-01-20").collect() == [(len(times) - late, late)]
+
+
+def test_a_label_met_on_every_route(spark):
+    from semipath.provenance import path_feature
+    from semipath.semirings import boolean
+
+    edges = [(-1, 0, 0), (0, 1, 1), (0, 2, 0), (1, 3, 0), (2, 3, 0), (1, 4, 0), (3, 5, 1)]
+    g = AnnotatedGraph(spark.createDataFrame(edges, "src bigint, dst bigint, toxic bigint"), boolean())
+    met = path_feature(g, -1, F.when(F.col("toxic") == 1, 2).otherwise(1).cast("bigint"), "every", "some", threshold=2).df
+    assert {r["id"] for r in met.filter("holds").collect()} == {1, 4, 5}
