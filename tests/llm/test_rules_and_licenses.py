@@ -56,6 +56,59 @@ def test_binomial_tail(spark, n, k, p):
     assert short >= exact * (1 - 1e-9)
 
 
+def brute_rates(text):
+    """Rates per thousand in the order of the rules."""
+    text = text or ""
+    n_words, word_chars, symbols, dup, covered, _ = brute_counts(text)
+    lines = sum(1 for x in text.split("\n") if WORD.search(x))
+    parts = [(symbols, word_chars), (text.count("!"), word_chars), (sum("A" <= c <= "Z" for c in text), word_chars), (covered, n_words), (dup, lines)]
+    return [1000.0 * a / b if b else 0.0 for a, b in parts]
+
+
+def brute_cutoffs(docs, labels, risk, delta, cost):
+    """{(stratum, rule): cutoff} by plain fixed-sequence tests; docs are (id, text, stratum)."""
+    quality = {}
+    for i, q in labels:
+        if q in (0, 1):
+            quality.setdefault(i, []).append(q)
+    held = [(st or "", brute_rates(t), q) for i, t, st in docs for q in quality.get(i, [])]
+    strata = {st for st, _, _ in held}
+    n_tests = max(1, len(strata) * len(quality_rules.RULES))
+    chosen = {}
+    for st in strata:
+        for k, rule in enumerate(quality_rules.RULES):
+            rows_ = [(r[k], q) for s, r, q in held if s == st]
+            n, best = sum(q for _, q in rows_), None
+            for cutoff in reversed(quality_rules.CUTOFFS):
+                lost = sum(q for x, q in rows_ if x > cutoff)
+                caught = sum(1 - q for x, q in rows_ if x > cutoff)
+                tail = 1.0 if lost >= n * risk else sum(math.comb(n, j) * risk**j * (1 - risk) ** (n - j) for j in range(lost + 1))
+                if tail > delta / n_tests:
+                    break
+                gain = caught - cost * lost
+                if gain > 0 and (best is None or gain > best[0]):
+                    best = (gain, cutoff)
+            if best:
+                chosen[st, rule] = best[1]
+    return chosen
+
+
+@pytest.mark.parametrize("risk,delta,cost", [(0.05, 0.05, 4.0), (0.2, 0.2, 1.0)])
+def test_cutoffs_and_kept_equal_brute_force(spark, risk, delta, cost):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    texts = [(r["doc_id"], r["text"], r["lang"]) for r in docs.collect()]
+    cutoffs = brute_cutoffs(texts, [(r["doc_id"], r["quality"]) for r in labels.collect()], risk, delta, cost)
+    found = quality_rules.thresholds(quality_rules.measures(docs), labels, risk, delta, cost)
+    assert {(r["stratum"], r["rule"]): r["cutoff"] for r in found.collect()} == cutoffs
+    assert cutoffs
+    kept = []
+    for i, t, st in texts:
+        broken = any(x > cutoffs.get((st or "", rule), math.inf) for rule, x in zip(quality_rules.RULES, brute_rates(t)))
+        kept.append((i, not brute_counts(t)[5] and not broken))
+    assert rows(quality_rules.apply_rules(docs, labels, risk, delta, cost), "doc_id", "kept") == sorted(kept, key=repr)
+
+
 def test_empty_tables(spark, sf):
     docs, labels = documents(spark).limit(0), spark.read.parquet(f"{sf}/labels.parquet")
     assert quality_rules.apply_rules(docs, labels).count() == 0
