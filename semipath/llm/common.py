@@ -54,17 +54,17 @@ def bounded_batches(spark: SparkSession) -> None:
         spark.conf.set(name, str(PIECE_BYTES))
 
 
-def pieces(batch: pa.RecordBatch, most_rows: int) -> Iterator[pa.RecordBatch]:
+def pieces(batch: pa.RecordBatch, most_rows: int, most_bytes: int = PIECE_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of a batch in order, halved until they keep to the rows and bytes that may stand at a time."""
-    if batch.num_rows > most_rows or (batch.num_rows > 1 and batch.nbytes > PIECE_BYTES):
+    if batch.num_rows > most_rows or (batch.num_rows > 1 and batch.nbytes > most_bytes):
         half = batch.num_rows // 2
-        yield from pieces(batch.slice(0, half), most_rows)
-        yield from pieces(batch.slice(half), most_rows)
+        yield from pieces(batch.slice(0, half), most_rows, most_bytes)
+        yield from pieces(batch.slice(half), most_rows, most_bytes)
     elif batch.num_rows:
         yield batch
 
 
-def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, arrow: bool = False) -> DataFrame:
+def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, arrow: bool = False, most_bytes: int = PIECE_BYTES) -> DataFrame:
     """``work(*columns)`` over pieces of every Arrow batch of ``df``; its dict becomes an output batch.
 
     Columns come as lists, with ``ROWS`` rows at most, or with ``arrow`` as Arrow arrays.
@@ -72,7 +72,7 @@ def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for piece in pieces(batch, 1 << 30 if arrow else ROWS):
+            for piece in pieces(batch, 1 << 30 if arrow else ROWS, most_bytes):
                 out = work(*(piece.column(n) if arrow else piece.column(n).to_pylist() for n in names))
                 made = {k: v if isinstance(v, pa.Array) else pa.array(v, types.field(k).type) for k, v in out.items()}
                 yield pa.RecordBatch.from_arrays([made[f.name] for f in types], schema=types)

@@ -30,6 +30,8 @@ from ..runtime import cut
 from .common import by_batch, pick
 from .word_bpe import codec, send_automaton
 
+#: Bytes of texts encoded at a time: their chunks, codes and ids take a multiple of it in every worker.
+TEXT_BYTES = 2 << 20
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -52,7 +54,7 @@ def cut_pieces(docs: DataFrame, vocabulary: str, window: int, end_id: int, engin
                 out["doc_tokens"].append(len(whole))
         return out
 
-    return by_batch(docs, PIECES, work, "doc_id", "text", arrow=True)
+    return by_batch(docs, PIECES, work, "doc_id", "text", arrow=True, most_bytes=TEXT_BYTES)
 
 
 def least_slack(lengths: list[int], counts: dict[int, int], window: int) -> dict[int, int]:

@@ -193,3 +193,15 @@ def test_bpe_cases(spark):
     strange = spark.createDataFrame([(1, [320, None, -4, 10**9, 49407]), (2, None), (3, [])], "doc_id long, ids array<long>")
     got = dict(bpe.decode(strange, vocabulary()).collect())
     assert got[2] == got[3] == "" and got[1].endswith(" <|endoftext|>") and got[1].count(" ") == 1
+
+
+def test_packing_encodes_small_pieces():
+    import pyarrow as pa
+
+    from semipath.llm import packing
+    from semipath.llm.common import pieces
+
+    batch = pa.RecordBatch.from_arrays([pa.array(range(60)), pa.array(["x" * 100_000] * 60)], names=["doc_id", "text"])
+    found = list(pieces(batch, 1 << 30, packing.TEXT_BYTES))
+    assert max(p.nbytes for p in found) <= packing.TEXT_BYTES == 2 << 20
+    assert [i for p in found for i in p.column(0).to_pylist()] == list(range(60))
