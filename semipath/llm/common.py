@@ -64,23 +64,27 @@ def pieces(batch: pa.RecordBatch, most_rows: int, most_bytes: int = PIECE_BYTES)
         yield batch
 
 
+def worked(batches: Iterator[pa.RecordBatch], types: pa.Schema, work: Callable[..., dict[str, list]], names: tuple[str, ...], arrow: bool, most_bytes: int) -> Iterator[pa.RecordBatch]:
+    """Output batches of ``work`` over pieces; what a piece took goes back before the next one, else pools keep the most of many."""
+
+    def made(piece: pa.RecordBatch) -> pa.RecordBatch:
+        out = work(*(piece.column(n) if arrow else piece.column(n).to_pylist() for n in names))
+        return pa.RecordBatch.from_arrays([v if isinstance(v := out[f.name], pa.Array) else pa.array(v, f.type) for f in types], schema=types)
+
+    for batch in batches:
+        for piece in pieces(batch, 1 << 30 if arrow else ROWS, most_bytes):
+            yield made(piece)
+            give_back()
+
+
 def by_batch(df: DataFrame, schema: str, work: Callable[..., dict[str, list]], *names: str, arrow: bool = False, most_bytes: int = PIECE_BYTES) -> DataFrame:
     """``work(*columns)`` over pieces of every Arrow batch of ``df``; its dict becomes an output batch.
 
     Columns come as lists, with ``ROWS`` rows at most, or with ``arrow`` as Arrow arrays.
     """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for piece in pieces(batch, 1 << 30 if arrow else ROWS, most_bytes):
-                out = work(*(piece.column(n) if arrow else piece.column(n).to_pylist() for n in names))
-                made = {k: v if isinstance(v, pa.Array) else pa.array(v, types.field(k).type) for k, v in out.items()}
-                yield pa.RecordBatch.from_arrays([made[f.name] for f in types], schema=types)
-        give_back()
-
     types = arrow_schema(schema)
     bounded_batches(df.sparkSession)
-    return df.select(*names).mapInArrow(run, schema)
+    return df.select(*names).mapInArrow(lambda batches: worked(batches, types, work, names, arrow, most_bytes), schema)
 
 
 #: The column types used in our Arrow outputs.

@@ -205,3 +205,17 @@ def test_packing_encodes_small_pieces():
     found = list(pieces(batch, 1 << 30, packing.TEXT_BYTES))
     assert max(p.nbytes for p in found) <= packing.TEXT_BYTES == 2 << 20
     assert [i for p in found for i in p.column(0).to_pylist()] == list(range(60))
+
+
+def test_workers_give_memory_back_after_every_piece(monkeypatch):
+    import pyarrow as pa
+
+    from semipath.llm import common
+
+    seen = []
+    monkeypatch.setattr(common, "give_back", lambda: seen.append("back"))
+    batch = pa.RecordBatch.from_arrays([pa.array(range(40)), pa.array(["x" * 100_000] * 40)], names=["doc_id", "text"])
+    work = lambda ids, texts: seen.append("piece") or {"doc_id": ids, "n": pa.array([len(t) for t in texts.to_pylist()])}
+    out = list(common.worked(iter([batch]), common.arrow_schema("doc_id long, n long"), work, ("doc_id", "text"), True, packing.TEXT_BYTES))
+    assert seen == ["piece", "back"] * (len(seen) // 2) and len(seen) >= 4
+    assert [i for b in out for i in b.column(0).to_pylist()] == list(range(40))
