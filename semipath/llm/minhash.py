@@ -31,15 +31,35 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..runtime import cut
+from ..runtime import cut, cut_counted
 from .common import arrow_schema, bounded_batches, by_batch, give_back, pick
 from .components import connected
 
 #: Stars tried in every bucket before its documents get the exact look.
 CENTERS = 3
+#: Bytes that a task of a small table should have at least; rows that are broadcast at most, where they carry no payload.
+TASK_BYTES = 16 << 20
+FEW_ROWS = 1 << 18
+#: Bytes that a set of shingles is taken to have where only the number of sets is known.
+SET_BYTES = 4 << 10
 MIX, MULTIPLY = 0x9E3779B97F4A7C15, 0xFF51AFD7ED558CCD
 
 
+def packed(df: DataFrame, n_bytes: int) -> DataFrame:
+    """``df`` in as few tasks as so many bytes fill, one a core at least: each task costs time and writes a file of its own.
+
+    Larger tables keep the partitions that they have.
+    """
+    context = df.sparkSession.sparkContext
+    tasks = max(context.defaultParallelism, -(-n_bytes // TASK_BYTES))
+    return df.coalesce(tasks) if tasks < int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) else df
+
+
+def if_few(df: DataFrame, n: int) -> DataFrame:
+    """Marked for a broadcast if its rows, counted before, are few."""
+    return F.broadcast(df) if n <= FEW_ROWS else df
+
+
 def shingles(text: str | None, width: int) -> np.ndarray:
     """Sorted distinct 64-bit shingle hashes of a text."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
@@ -130,8 +150,8 @@ def near_sizes(a: str, b: str, percent: int):
     return 100 * F.least(F.col(a), F.col(b)) >= percent * F.greatest(F.col(a), F.col(b))
 
 
-def similar_signatures(pairs: DataFrame, reps: DataFrame, threshold: float, n_values: int, batch: int, miss: float) -> DataFrame:
-    """Pairs that no batch of their signatures rules out."""
+def similar_signatures(pairs: DataFrame, n_pairs: int, reps: DataFrame, threshold: float, n_values: int, batch: int, miss: float) -> DataFrame:
+    """Those of so many pairs that no batch of their signatures rules out."""
     checks = [(n, least_matches(n, threshold, miss)) for n in range(batch, n_values + 1, batch)]
 
     def work(a: list, b: list, sa: list, sb: list) -> dict:
@@ -143,8 +163,9 @@ def similar_signatures(pairs: DataFrame, reps: DataFrame, threshold: float, n_va
         return {"a": [a[k] for k in alive], "b": [b[k] for k in alive]}
 
     sigs = reps.select("id", "sig")
-    both = pairs.join(sigs.select(F.col("id").alias("a"), F.col("sig").alias("sa")), "a").join(sigs.select(F.col("id").alias("b"), F.col("sig").alias("sb")), "b")
-    return by_batch(both, "a long, b long", work, "a", "b", "sa", "sb")
+    one = if_few(pairs, n_pairs).join(sigs.select(F.col("id").alias("a"), F.col("sig").alias("sa")), "a")
+    both = one.join(sigs.select(F.col("id").alias("b"), F.col("sig").alias("sb")), "b")
+    return by_batch(packed(both, n_pairs * 8 * n_values), "a long, b long", work, "a", "b", "sa", "sb")
 
 
 class Verifier:
@@ -153,26 +174,25 @@ class Verifier:
     def __init__(self, docs: DataFrame, width: int, percent: int, broadcast_ids: int):
         self.docs, self.width, self.percent, self.broadcast_ids = docs, width, percent, broadcast_ids
 
-    def sets(self, pairs: DataFrame) -> DataFrame:
-        return cut(self.sets_of(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id")))), "sets")
-
-    def sets_of(self, ids: DataFrame) -> DataFrame:
-        """(id, items) of the documents named."""
-        ids = cut(ids.distinct(), "ids")
-        ids = F.broadcast(ids) if ids.count() <= self.broadcast_ids else ids
+    def sets_of(self, ids: DataFrame, most: int) -> DataFrame:
+        """(id, items) of the documents named, ``most`` at most."""
+        ids, seen = cut_counted(packed(ids.distinct(), most * 8), "ids")
+        ids = F.broadcast(ids) if seen["n"] <= self.broadcast_ids else ids
         width = self.width
 
         def work(ids: list, texts: list) -> dict:
             return {"id": ids, "items": [shingles(t, width).astype(np.int64) for t in texts]}
 
         # rows that repeat an id carry equal texts or are not distinguishable; one of them stands
-        return by_batch(self.docs.join(ids, "doc_id", "left_semi"), "id long, items array<long>", work, "doc_id", "text").dropDuplicates(["id"])
+        found = by_batch(self.docs.join(ids, "doc_id", "left_semi"), "id long, items array<long>", work, "doc_id", "text").dropDuplicates(["id"])
+        return packed(found, seen["n"] * SET_BYTES)
 
-    def links(self, pairs: DataFrame) -> DataFrame:
-        pairs = cut(pairs, "survivors")
-        sets = self.sets(pairs)
+    def links(self, pairs: DataFrame, n: int) -> DataFrame:
+        """Links (u, v) among so many pairs."""
+        sets = cut(self.sets_of(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))), 2 * n), "sets")
         x, y = F.col("xs"), F.col("ys")
-        both = pairs.join(sets.select(F.col("id").alias("a"), F.col("items").alias("xs")), "a").join(sets.select(F.col("id").alias("b"), F.col("items").alias("ys")), "b")
+        one = if_few(pairs, n).join(sets.select(F.col("id").alias("a"), F.col("items").alias("xs")), "a")
+        both = packed(one.join(sets.select(F.col("id").alias("b"), F.col("items").alias("ys")), "b"), 2 * n * SET_BYTES)
         counted = both.select("a", "b", F.size(F.array_intersect(x, y)).cast("long").alias("common"), (F.size(x) + F.size(y)).cast("long").alias("total"))
         return counted.filter(F.col("common") * 100 >= (F.col("total") - F.col("common")) * self.percent).select(F.col("a").alias("u"), F.col("b").alias("v"))
 
@@ -186,57 +206,79 @@ def near_duplicates(
     bounded_batches(docs.sparkSession)
     bands = bands_for(percent / 100, rows, banding_miss)
     n_values = bands * rows
-    base = cut(set_table(docs, width, n_values), "sigs")
+    base, seen = cut_counted(set_table(docs, width, n_values), "sigs")
+    n_docs = seen["n"]
     groups = base.filter("n_shingles > 0").groupBy("s1", "s2").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"))
-    reps = cut(groups, "reps")
+    reps, seen = cut_counted(packed(groups, n_docs * 4 * n_values), "reps")
+    n_rows = seen["n"] * bands
 
     buckets = band_rows(reps, bands, rows)
-    shared = cut(buckets.groupBy("bucket").agg(F.min("id").alias("center"), F.count("*").alias("members")).filter("members > 1"), "buckets")
-    members = cut(buckets.join(shared, "bucket"), "members")
-    test = lambda pairs: similar_signatures(pairs, reps, percent / 100, n_values, batch, batch_miss)
+    groups = buckets.groupBy("bucket").agg(F.min("id").alias("center"), F.count("*").alias("members")).filter("members > 1")
+    shared, seen = cut_counted(packed(groups, n_rows * 24), "buckets")
+    members, seen = cut_counted(packed(buckets.join(if_few(shared, seen["n"]), "bucket"), n_rows * 24), "members")
+    n_members = seen["n"]
     verifier = Verifier(docs, width, percent, broadcast_ids)
 
+    def confirmed(pairs: DataFrame, n: int) -> tuple[DataFrame | None, int]:
+        """Links among so many candidates, and how many they are."""
+        if n:
+            test = similar_signatures(pairs, n, reps, percent / 100, n_values, batch, batch_miss)
+            pairs, seen = cut_counted(test, "survivors")
+            n = seen["n"]
+        if not n:
+            return None, 0
+        links, seen = cut_counted(verifier.links(pairs, n), "links")
+        return links, seen["n"]
+
+    def labelled(rows: DataFrame) -> DataFrame:
+        return rows.join(if_few(found, 2 * n_links), "id", "left").withColumn("component", F.coalesce("component", "id"))
+
+    def fresh(pairs: DataFrame, n_rows: int, tag: str) -> tuple[DataFrame, int]:
+        """Pairs of those not tried before, written, and how many they are."""
+        pairs, seen = cut_counted(packed(pairs.join(if_few(tried, n_tried), ["a", "b"], "left_anti"), n_rows * 16), tag)
+        return pairs, seen["n"]
+
     stars = members.filter("id <> center").select(F.col("center").alias("a"), F.col("id").alias("b")).distinct()
-    links = cut(verifier.links(test(stars)), "links")
+    tried, seen = cut_counted(packed(stars, n_members * 16), "stars")
+    n_tried = seen["n"]
+    links, n_links = confirmed(tried, n_tried)
+    if links is None:
+        links = tried.select(F.col("a").alias("u"), F.col("b").alias("v")).limit(0)
     found = connected(links)
 
-    tried = stars
     for _ in range(CENTERS - 1):
         # a second center for buckets in pieces: again one candidate a member
-        pieces = _labelled(members, found)
+        pieces = labelled(members)
         far = pieces.groupBy("bucket").agg(F.min("component").alias("low"), F.max(F.struct("component", "id")).alias("far")).filter("low < far.component")
         met = pieces.join(far, "bucket").filter(F.col("component") != F.col("far.component"))
-        again = cut(met.select(F.least("id", "far.id").alias("a"), F.greatest("id", "far.id").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "stars")
-        new = cut(verifier.links(test(again)), "links")
-        if not new.limit(1).count():
+        again, n = fresh(met.select(F.least("id", "far.id").alias("a"), F.greatest("id", "far.id").alias("b")).distinct(), n_members, "stars")
+        new, n_new = confirmed(again, n)
+        if not n_new:
             break
-        tried, links = tried.union(again), links.union(new)
+        tried, n_tried, links, n_links = tried.union(again), n_tried + n, links.union(new), n_links + n_new
         found = connected(links)
 
-    pieces = _labelled(members, found)
+    pieces = labelled(members)
     mixed = pieces.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("bucket")
-    rest = cut(pieces.join(mixed, "bucket").select("id", "component").distinct(), "mixed")
-    rows_ = prefix_rows(verifier, rest, percent)
-    for one_each in (True, False):
-        # first one document a component and shingle: what that links needs no pairs of all its members
-        again = cut(prefix_pairs(rows_, percent, one_each).join(tried, ["a", "b"], "left_anti"), "rare")
-        new = cut(verifier.links(test(again)), "links")
-        tried = tried.union(again)
-        if new.limit(1).count():
-            links = links.union(new)
-            found = connected(links)
-            if one_each:
-                rows_ = cut(_labelled(rows_.drop("component"), found), "prefix")
-    roots = reps.select("s1", "s2", "id").join(found, "id", "left").select("s1", "s2", F.coalesce("component", "id").alias("component_id"))
-    out = base.select("doc_id", "n_shingles", "s1", "s2").join(roots, ["s1", "s2"], "left")
+    rest, seen = cut_counted(packed(pieces.join(mixed, "bucket").select("id", "component").distinct(), n_members * 16), "mixed")
+    if n_rest := seen["n"]:
+        rows_ = prefix_rows(verifier, rest, n_rest, percent)
+        for one_each in (True, False):
+            # first one document a component and shingle: what that links needs no pairs of all its members
+            again, n = fresh(prefix_pairs(rows_, percent, one_each), n_rest * SET_BYTES // 16, "rare")
+            new, n_new = confirmed(again, n)
+            tried, n_tried = tried.union(again), n_tried + n
+            if n_new:
+                links, n_links = links.union(new), n_links + n_new
+                found = connected(links)
+                if one_each:
+                    rows_ = cut(labelled(rows_.drop("component")), "prefix")
+    roots = reps.select("s1", "s2", "id").join(if_few(found, 2 * n_links), "id", "left").select("s1", "s2", F.coalesce("component", "id").alias("component_id"))
+    out = packed(base.select("doc_id", "n_shingles", "s1", "s2").join(roots, ["s1", "s2"], "left"), n_docs * 64)
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
-def _labelled(members: DataFrame, found: DataFrame) -> DataFrame:
-    return members.join(found, "id", "left").withColumn("component", F.coalesce("component", "id"))
-
-
 def rarity(sets: DataFrame, bits: int) -> np.ndarray:
     """How many items fall into each of a fixed number of cells; its order over items is the same everywhere."""
 
@@ -258,9 +300,9 @@ def cell(items: np.ndarray, bits: int) -> np.ndarray:
     return (items.astype(np.uint64) >> np.uint64(64 - bits)).astype(np.int64)
 
 
-def prefix_rows(verifier: Verifier, rest: DataFrame, percent: int, bits: int = 18) -> DataFrame:
-    """(item, id, n, component, at, indexed): the rarest shingles of each document, from whole texts."""
-    sets = cut(verifier.sets_of(rest.select(F.col("id").alias("doc_id"))).join(rest, "id"), "mixed-sets")
+def prefix_rows(verifier: Verifier, rest: DataFrame, n_rest: int, percent: int, bits: int = 18) -> DataFrame:
+    """(item, id, n, component, at, indexed): the rarest shingles of each of so many documents, from whole texts."""
+    sets = cut(verifier.sets_of(rest.select(F.col("id").alias("doc_id")), n_rest).join(if_few(rest, n_rest), "id"), "mixed-sets")
     common = sets.sparkSession.sparkContext.broadcast(rarity(sets, bits))
 
     types = arrow_schema("item long, id long, n long, component long, at long, indexed boolean")

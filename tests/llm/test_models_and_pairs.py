@@ -70,6 +70,36 @@ def test_chained_near_copies_without_a_common_center(spark):
     assert got == brute_groups(df.select("doc_id", "text").collect(), 4)
 
 
+def test_near_duplicates_of_small_tables_take_few_tasks(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    held = {"spark.sql.shuffle.partitions": "24", "spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.autoBroadcastJoinThreshold": "-1"}
+    before = {k: spark.conf.get(k) for k in held}
+    try:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+        found = minhash.near_duplicates(docs, width=4)
+        assert found.rdd.getNumPartitions() <= spark.sparkContext.defaultParallelism < 24
+        assert rows(found, *NAMES) == brute_groups(docs.select("doc_id", "text").collect(), 4)
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
+def test_near_duplicates_beyond_broadcasts(spark, sf, monkeypatch):
+    monkeypatch.setattr(minhash, "FEW_ROWS", 0)
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    assert rows(minhash.near_duplicates(docs, width=4, broadcast_ids=0), *NAMES) == brute_groups(docs.select("doc_id", "text").collect(), 4)
+
+
+def test_components_at_once_and_by_rounds(spark):
+    rng = random.Random(5)
+    edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(140)] + [(1000 - k, 999 - k) for k in range(40)]
+    df = spark.createDataFrame(edges, "u bigint, v bigint")
+    by_rounds = {tuple(r) for r in components.connected(df, at_once=0).collect()}
+    assert {tuple(r) for r in components.connected(df).collect()} == by_rounds and len(by_rounds) > 100
+    assert components.connected(df.limit(0)).count() == 0
+
+
 def test_least_matches_follow_the_posterior():
     assert minhash.least_matches(40, 0.8, 0.0) == 0
     assert 10 < minhash.least_matches(40, 0.8, 1e-8) < minhash.least_matches(200, 0.8, 1e-8) < 160
